@@ -8,6 +8,7 @@ import importlib
 _WHERE = {
     "op4_token_length_histogram": "token_counts",
     "op8_hierarchical_packing": "packing",
+    "op9_benchmark_decontamination": "decontam",
 }
 
 
