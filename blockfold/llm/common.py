@@ -12,6 +12,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 _LOCAL_DIRS: list[tempfile.TemporaryDirectory] = []
 
@@ -44,6 +45,11 @@ def materialise(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def widened(df: DataFrame, more: str) -> T.StructType:
+    """The schema of ``df`` with more columns behind it."""
+    return T.StructType([*df.schema.fields, *T.StructType.fromDDL(more).fields])
+
+
 def fold_of(column, parts: int):
     """crc32 of the id as text, modulo ``parts`` (null ids fall in no fold)."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % parts

@@ -7,6 +7,8 @@ import importlib
 #: Module of each operator's query, in the order of the list.
 _WHERE = {
     "op4_token_length_histogram": "token_counts",
+    "op5_quadratic_discriminant_quality": "quality",
+    "op6_nearest_centroid_language": "langid",
     "op8_hierarchical_packing": "packing",
     "op9_benchmark_decontamination": "decontam",
 }
