@@ -6,6 +6,7 @@ import importlib
 
 #: Module of each operator's query, in the order of the list.
 _WHERE = {
+    "op2_hyperminhash_near_duplicates": "neardup",
     "op4_token_length_histogram": "token_counts",
     "op5_quadratic_discriminant_quality": "quality",
     "op6_nearest_centroid_language": "langid",
