@@ -6,7 +6,9 @@ import importlib
 
 #: Module of each operator's query, in the order of the list.
 _WHERE = {
+    "op1_reply_tree_chat": "chat",
     "op2_hyperminhash_near_duplicates": "neardup",
+    "op3_bit_sliced_top_k": "topk",
     "op4_token_length_histogram": "token_counts",
     "op5_quadratic_discriminant_quality": "quality",
     "op6_nearest_centroid_language": "langid",
