@@ -12,6 +12,7 @@ _WHERE = {
     "op4_token_length_histogram": "token_counts",
     "op5_quadratic_discriminant_quality": "quality",
     "op6_nearest_centroid_language": "langid",
+    "op7_context_tree_weighting": "lm",
     "op8_hierarchical_packing": "packing",
     "op9_benchmark_decontamination": "decontam",
 }
