@@ -177,6 +177,13 @@ def predict(docs: DataFrame, model: dict, text: str = "text") -> DataFrame:
     return docs.mapInArrow(run, widened(docs, "lang_pred string, score double, rejected boolean"))
 
 
+def keep_known(docs: DataFrame, model: dict, text: str = "text") -> DataFrame:
+    """``docs`` without the texts that the model rejects; columns stay as they are."""
+    marks = {"lang_pred": "lang_pred__", "score": "score__", "rejected": "rejected__"}
+    own = predict(docs.withColumnsRenamed(marks), model, text)
+    return own.where("not rejected").drop(*marks).withColumnsRenamed({v: k for k, v in marks.items()})
+
+
 def learned_from(docs: DataFrame) -> DataFrame:
     return docs.where(F.col("lang").isNotNull() & (fold_of("doc_id", 4) != 2))
 

@@ -212,5 +212,17 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("id").isNotNull(), component).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))
 
 
+def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = WORDS, threshold: int = 75) -> DataFrame:
+    """``docs`` with one document of each group: rows of another id than the group's smallest go, and so do repeated
+    rows of one id.  Rows with a null id stay: nothing can name them."""
+    found = near_duplicates(docs, doc_id, text, words, threshold)
+    gone = found.where("not kept and doc_id is not null").select(F.col("doc_id").alias(doc_id)).distinct()
+    named = docs.where(F.col(doc_id).isNotNull()).join(gone, doc_id, "left_anti").select(*docs.columns)
+    twice = found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count()
+    if twice:
+        named = named.dropDuplicates([doc_id])
+    return named.unionByName(docs.where(F.col(doc_id).isNull()))
+
+
 def op2_hyperminhash_near_duplicates(spark, sf_dir):
     return near_duplicates(table(spark, sf_dir, "documents"))

@@ -136,6 +136,18 @@ def score(rows: DataFrame, model: dict | None) -> DataFrame:
     return rows.mapInArrow(run, widened(rows.drop("x"), "score double, predicted int"))
 
 
+def keep_good(docs: DataFrame, model: dict | None, text: str = "text", least: float = 0.5) -> DataFrame:
+    """``docs`` without the texts whose score is below ``least``; one pass, columns stay as they are."""
+
+    def run(batches):
+        for batch in batches:
+            for a, b in text_slices(batch, text):
+                p = probability(model, np.array([statistics(t) for t in texts(batch, text, a, b)]))
+                yield batch.slice(a, b - a).filter(pa.array(p >= least))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def learn(stats: DataFrame, labels: DataFrame) -> dict | None:
     """Fit on rows (doc_id, x) that ``labels`` (doc_id, quality) mark, outside the held-out fold."""
     marks = labels.select("doc_id", F.col("quality").alias("label")).where(F.col("label").isNotNull() & (fold_of("doc_id", 3) != 1))

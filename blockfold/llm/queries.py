@@ -15,6 +15,7 @@ _WHERE = {
     "op7_context_tree_weighting": "lm",
     "op8_hierarchical_packing": "packing",
     "op9_benchmark_decontamination": "decontam",
+    "op10_nearest_url_differencing": "html",
 }
 
 
