@@ -7,15 +7,19 @@
 3. Bands of ``ROWS`` registers make bucket keys.  In every bucket the smallest id is the hub;
    each other member is paired with it (never all with all).
 4. A pair whose Jaccard estimate, corrected for chance collisions of registers, lies more
-   than ``MARGIN`` below the threshold is dropped: six standard errors of the estimate.
+   than ``MARGIN`` below the threshold is dropped: five standard errors of the estimate.
 5. The others are confirmed on full sets, brought together by hub; a hub with many members
    is split by salt, its set repeated.  Confirmed links form components.
-6. Members of one bucket that are then still in different components, and were not compared
-   with each other yet, are paired, estimated and confirmed in the same way.  So every pair
-   that shares a bucket is either connected or was compared.
+6. In buckets that still hold several components, each document's own shingles, found in no
+   other component of such buckets, are counted.  They bound the similarity of documents of
+   different components: those share at most what neither has to its own component.  The
+   member with the fewest of its own is the next hub.
+7. Members of one bucket that are then still in different components, were not compared yet
+   and can reach the threshold by that bound are paired, estimated and confirmed in the same
+   way.  So every pair that shares a bucket is connected, was compared, or cannot be a link.
 
 With 64 bands of 5 registers, a pair at similarity 0.75 shares no bucket with a chance of
-3e-8 and less above.
+3e-8 and less above; the estimate drops such a pair with a chance of 3e-7.
 
 Null texts, empty texts and texts without words have an empty set: linked with nothing, a
 component of their own.  Repeated rows of one id are one document.  Rows with a null id get
@@ -24,6 +28,8 @@ null as component and are not kept.  Empty tables give no rows; other columns ar
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -35,7 +41,7 @@ from .shingles import WORDS, mix, shingle_sets
 
 BANDS, ROWS, MANTISSA = 64, 5, 10
 REGISTERS = BANDS * ROWS
-MARGIN = 0.15
+MARGIN = 0.12
 SALT_ROWS = 512
 SIEVE_BITS = 1 << 24
 _rng = np.random.default_rng(20240229)
@@ -101,9 +107,37 @@ def _banded(reps: DataFrame) -> DataFrame:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
                 keys = band_keys(registers_of(part.column("sketch")))
-                yield pa.RecordBatch.from_pydict({"key": pa.array(keys.ravel(), pa.int64()), "id": pa.array(np.repeat(np.asarray(part.column("id")), BANDS), pa.int64())})
+                bands = np.tile(np.arange(BANDS, dtype=np.int32), len(keys))
+                yield pa.RecordBatch.from_pydict({"key": pa.array(keys.ravel(), pa.int64()), "band": pa.array(bands), "id": pa.array(np.repeat(np.asarray(part.column("id")), BANDS), pa.int64())})
+
+    return reps.select("id", "sketch").mapInArrow(run, "key long, band int, id long")
+
+
+def _unfolded(reps: DataFrame) -> DataFrame:
+    """(id, keys, registers): a short form of the bucket keys, and the registers, as arrays."""
 
-    return reps.select("id", "sketch").mapInArrow(run, "key long, id long")
+    def run(batches):
+        for batch in batches:
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                r = registers_of(part.column("sketch"))
+                rows = np.arange(len(r) + 1, dtype=np.int32)
+                keys = pa.ListArray.from_arrays(rows * BANDS, pa.array(band_keys(r).astype(np.int32).ravel()))
+                registers = pa.ListArray.from_arrays(rows * REGISTERS, pa.array(r.view(np.int16).ravel()))
+                yield pa.RecordBatch.from_pydict({"id": part.column("id"), "keys": keys, "registers": registers})
+
+    return reps.select("id", "sketch").mapInArrow(run, "id long, keys array<int>, registers array<smallint>")
+
+
+def _agreeing(a: str, b: str):
+    """How many registers of two arrays agree."""
+    return F.aggregate(F.zip_with(a, b, lambda x, y: F.when(x == y, 1).otherwise(0)), F.lit(0), lambda acc, x: acc + x)
+
+
+def _first_met(a: str, b: str, band: str):
+    """Do two documents share no bucket of a lower band?  So each pair comes from one of its buckets only."""
+    lower = F.zip_with(F.slice(a, 1, F.col(band)), F.slice(b, 1, F.col(band)), lambda x, y: x == y)
+    return ~F.exists(lower, lambda same: same)
 
 
 def _likely(pairs: DataFrame, reps: DataFrame, least: float) -> DataFrame:
@@ -140,11 +174,7 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, words: int, threshold: int) ->
     shared = docs.sparkSession.sparkContext.broadcast(_sieve(involved).view(np.uint64))
 
     def sets(batches):
-        sieve = shared.value
-        for batch in batches:
-            slot = np.asarray(batch.column("slot"))
-            hit = (sieve[slot >> 6] >> (slot & 63).astype(np.uint64)) & np.uint64(1)
-            batch = batch.filter(pa.array(hit.astype(bool)))
+        for batch in _sifted(batches, shared.value):
             for a, b in text_slices(batch, "text", 1 << 20):
                 own = [x.astype("<u8").tobytes() for x in shingle_sets(texts(batch, "text", a, b), words)]
                 yield pa.RecordBatch.from_pydict({"id": batch.column("id").slice(a, b - a), "own": pa.array(own, pa.binary())})
@@ -177,6 +207,49 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, words: int, threshold: int) ->
     return materialise(met.mapInArrow(compare, "a long, b long"))
 
 
+def _mixed(buckets: DataFrame, groups: DataFrame) -> DataFrame:
+    """(key, band, id, c): members, with their components, of buckets of three or more that hold several components."""
+    named = buckets.join(groups, "id", "left").select("key", "band", "id", F.coalesce("component", "id").alias("c"))
+    several = named.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("m")).where("lo < hi and m > 2").select("key")
+    return named.join(several, "key")
+
+
+def _ordered(a, b, df: DataFrame) -> DataFrame:
+    return df.select(F.least(a, b).alias("hub"), F.greatest(a, b).alias("member")).distinct()
+
+
+def _reachable(threshold: int, n, common, m, common_m):
+    """Can two sets of n and m reach the threshold, if only so many of each occur elsewhere at all?"""
+    both = F.least(common, common_m)
+    return (both * 100 >= (n + m - both) * threshold) & (both > 0)
+
+
+def _own_shingles(mixed: DataFrame, docs: DataFrame, words: int) -> DataFrame:
+    """(id, own): how many of a document's shingles no document of another component of ``mixed`` has."""
+    ids = materialise(mixed.select("id", "c").distinct())
+    shared = docs.sparkSession.sparkContext.broadcast(_sieve(ids).view(np.uint64))
+
+    def run(batches):
+        for batch in _sifted(batches, shared.value):
+            for a, b in text_slices(batch, "text", 1 << 20):
+                own = list(shingle_sets(texts(batch, "text", a, b), words))
+                at = np.repeat(np.asarray(batch.column("id").slice(a, b - a)), [len(x) for x in own])
+                yield pa.RecordBatch.from_pydict({"id": pa.array(at, pa.int64()), "s": pa.array(np.concatenate(own).view(np.int64) if own else [], pa.int64())})
+
+    found = docs.where("id is not null").withColumn("slot", F.pmod(F.xxhash64("id"), F.lit(SIEVE_BITS))).mapInArrow(run, "id long, s long")
+    owned = found.join(ids, "id")
+    once = owned.groupBy("s").agg(F.min("c").alias("c"), F.max("c").alias("top")).where("c = top").select("s")
+    return owned.join(once, "s").groupBy("id").agg(F.countDistinct("s").alias("own"))
+
+
+def _sifted(batches, sieve: np.ndarray):
+    """Batches without rows whose slot is not in the sieve."""
+    for batch in batches:
+        slot = np.asarray(batch.column("slot"))
+        hit = (sieve[slot >> 6] >> (slot & 63).astype(np.uint64)) & np.uint64(1)
+        yield batch.filter(pa.array(hit.astype(bool)))
+
+
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = WORDS, threshold: int = 75) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept), one row per document row."""
     source = docs.select(F.col(doc_id).cast("long").alias("id"), F.col(text).alias("text"))
@@ -187,21 +260,32 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
 
     banded = _banded(reps)
     hubs = banded.groupBy("key").agg(F.min("id").alias("hub"), F.max("id").alias("top")).where("hub < top").select("key", "hub")
-    buckets = materialise(banded.join(hubs, "key").select("key", "hub", "id"))
+    buckets = materialise(banded.join(hubs, "key").select("key", "band", "hub", "id"))
     first = materialise(buckets.where("hub <> id").select("hub", F.col("id").alias("member")).distinct())
     links = _confirmed(_likely(first, reps, least), source, words, threshold)
     groups = components(links)
 
-    # What is left in a bucket: members of several components that were not compared.
-    named = buckets.join(groups, "id", "left").select("key", "hub", "id", F.coalesce("component", "id").alias("c"))
-    mixed = named.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("m")).where("lo < hi and m > 2").select("key")
-    rest = materialise(named.where("id <> hub").join(mixed, "key").select("key", "id", "c"))
-    pairs = (
-        rest.alias("p").join(rest.alias("q"), F.expr("p.key = q.key and p.c < q.c"))
-        .select(F.least("p.id", "q.id").alias("hub"), F.greatest("p.id", "q.id").alias("member"))
-        .distinct()
-        .join(first, ["hub", "member"], "left_anti")
-    )
+    # Buckets that hold several components still: what their members have alone bounds what they share.
+    mixed = _mixed(buckets, groups)
+    alone = _own_shingles(mixed, source, words)
+    sized = reps.select("id", "n").join(alone, "id", "left").select("id", (F.col("n") - F.coalesce("own", F.lit(0))).alias("common"), "n")
+    rest = materialise(mixed.join(sized, "id"))
+    central = rest.groupBy("key").agg(F.min_by(F.struct("id", "c", "n", "common"), F.struct(F.col("common") - F.col("n"), "id")).alias("h"))
+    outer = rest.join(central.where("h.id is not null"), "key").where("id <> h.id and c <> h.c")
+    bounded = outer.where(_reachable(threshold, F.col("n"), F.col("common"), F.col("h.n"), F.col("h.common")))
+    second = materialise(_ordered(F.col("id"), F.col("h.id"), bounded).join(first, ["hub", "member"], "left_anti"))
+    more = _confirmed(_likely(second, reps, least), source, words, threshold)
+    if more.limit(1).count():
+        links = links.unionByName(more)
+        groups = components(links)
+
+    rest = _mixed(buckets, groups).join(sized, "id")  # components only grew, so the bounds hold
+    unfolded = _unfolded(reps.join(rest.select("id").distinct(), "id", "left_semi"))
+    rest = materialise(rest.join(unfolded, "id"))
+    fits = _reachable(threshold, F.col("p.n"), F.col("p.common"), F.col("q.n"), F.col("q.common"))
+    alike = _first_met("p.keys", "q.keys", "p.band") & (_agreeing("p.registers", "q.registers") >= math.floor(least * REGISTERS))
+    met = rest.alias("p").join(rest.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.c") < F.col("q.c")) & fits & alike)
+    pairs = _ordered(F.col("p.id"), F.col("q.id"), met).join(first, ["hub", "member"], "left_anti").join(second, ["hub", "member"], "left_anti")
     more = _confirmed(_likely(pairs, reps, least), source, words, threshold)
     if more.limit(1).count():
         groups = components(links.unionByName(more))

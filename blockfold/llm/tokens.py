@@ -14,6 +14,8 @@ import json
 from pyspark import Broadcast
 from pyspark.sql import SparkSession
 
+from ..shipping import ship
+
 MAX_VOCAB_BYTES = 64 << 20
 
 # Fixed value: how byte-level BPE of this family cuts a text into pieces before merging.
@@ -61,6 +63,7 @@ def share(spark: SparkSession, path: str | None = None) -> Broadcast:
         raw = f.read(MAX_VOCAB_BYTES + 1)
     if len(raw) > MAX_VOCAB_BYTES:
         raise ValueError("the vocabulary file is larger than a vocabulary can be")
+    ship(spark)
     return spark.sparkContext.broadcast(raw)
 
 
