@@ -43,6 +43,7 @@ BANDS, ROWS, MANTISSA = 64, 5, 10
 REGISTERS = BANDS * ROWS
 MARGIN = 0.12
 SALT_ROWS = 512
+SLICE = 1 << 18  # bytes of text hashed at a time
 SIEVE_BITS = 1 << 24
 _rng = np.random.default_rng(20240229)
 _MUL = (_rng.integers(0, 2**32, REGISTERS, dtype=np.uint32) | np.uint32(1))[:, None]
@@ -85,7 +86,7 @@ def profiles(docs: DataFrame, words: int) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for a, b in text_slices(batch, "text", 1 << 20):
+            for a, b in text_slices(batch, "text", SLICE):
                 n, s, x, r = [], [], [], []
                 for own in shingle_sets(texts(batch, "text", a, b), words):
                     n.append(len(own))
@@ -175,7 +176,7 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, words: int, threshold: int) ->
 
     def sets(batches):
         for batch in _sifted(batches, shared.value):
-            for a, b in text_slices(batch, "text", 1 << 20):
+            for a, b in text_slices(batch, "text", SLICE):
                 own = [x.astype("<u8").tobytes() for x in shingle_sets(texts(batch, "text", a, b), words)]
                 yield pa.RecordBatch.from_pydict({"id": batch.column("id").slice(a, b - a), "own": pa.array(own, pa.binary())})
 
@@ -188,20 +189,22 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, words: int, threshold: int) ->
 
     def compare(batches):
         at, own = None, None
-        for batch in batches:
-            hub_col, roles, ids, sets_ = (batch.column(c).to_pylist() for c in ("hub", "role", "member", "own"))
-            out_a, out_b = [], []
-            for h, role, m, raw in zip(hub_col, roles, ids, sets_, strict=True):
-                s = np.frombuffer(raw, "<u8")
-                if role == 0:
-                    at, own = h, s
-                elif at == h:
-                    pos = np.searchsorted(own, s)
-                    both = int((own[np.minimum(pos, len(own) - 1)] == s).sum()) if len(own) else 0
-                    if both and 100 * both >= threshold * (len(own) + len(s) - both):
-                        out_a.append(h)
-                        out_b.append(m)
-            yield pa.RecordBatch.from_pydict({"a": pa.array(out_a, pa.int64()), "b": pa.array(out_b, pa.int64())})
+        for whole in batches:
+            for batch in (whole.slice(i, 256) for i in range(0, whole.num_rows, 256)):
+                hub_col, roles, ids, sets_ = (batch.column(c).to_pylist() for c in ("hub", "role", "member", "own"))
+                out_a, out_b = [], []
+                for h, role, m, raw in zip(hub_col, roles, ids, sets_, strict=True):
+                    s = np.frombuffer(raw, "<u8")
+                    if role == 0:
+                        at, own = h, s
+                    elif at == h:
+                        pos = np.searchsorted(own, s)
+                        both = int((own[np.minimum(pos, len(own) - 1)] == s).sum()) if len(own) else 0
+                        if both and 100 * both >= threshold * (len(own) + len(s) - both):
+                            out_a.append(h)
+                            out_b.append(m)
+                if out_a:
+                    yield pa.RecordBatch.from_pydict({"a": pa.array(out_a, pa.int64()), "b": pa.array(out_b, pa.int64())})
 
     met = hubs.unionByName(members).repartition("hub", "salt").sortWithinPartitions("hub", "salt", "role")
     return materialise(met.mapInArrow(compare, "a long, b long"))
@@ -231,7 +234,7 @@ def _own_shingles(mixed: DataFrame, docs: DataFrame, words: int) -> DataFrame:
 
     def run(batches):
         for batch in _sifted(batches, shared.value):
-            for a, b in text_slices(batch, "text", 1 << 20):
+            for a, b in text_slices(batch, "text", SLICE):
                 own = list(shingle_sets(texts(batch, "text", a, b), words))
                 at = np.repeat(np.asarray(batch.column("id").slice(a, b - a)), [len(x) for x in own])
                 yield pa.RecordBatch.from_pydict({"id": pa.array(at, pa.int64()), "s": pa.array(np.concatenate(own).view(np.int64) if own else [], pa.int64())})
