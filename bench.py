@@ -2,7 +2,8 @@
 
 Per view: load, full sweep, singleton skip, contraction and write are timed apart, so that
 ratios can be set beside the published ones.  $BENCH_RUNS (1) repeats; with 3 or more the
-smallest and largest are dropped and the rest averaged.
+smallest and largest are dropped and the rest averaged.  Once $BENCH_BUDGET_S (600) has passed, what
+is not yet timed is left out and named under "skipped".
 """
 
 from __future__ import annotations
@@ -40,6 +41,8 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     out: dict[str, float] = {}
     details: dict[str, dict] = {}
+    skipped: list[str] = []
+    until = time.perf_counter() + float(os.environ.get("BENCH_BUDGET_S", "600"))
 
     def timed(name, make):
         times = []
@@ -51,8 +54,14 @@ def main() -> None:
         return value
 
     for view, modes in (("dialogue", ("dual", "fw")), ("catalog", ("dual", "fw")), ("follower", ("dual",)), ("eventchain", ("fw",)), ("supply", ("dual",))):
+        if time.perf_counter() > until:
+            skipped.append(view)
+            continue
         g = timed(f"load_{view}", lambda view=view: views.graph(spark, d, view).committed())
         for mode in modes:
+            if time.perf_counter() > until:
+                skipped.append(f"{mode}_{view}")
+                continue
             full = timed(f"full_{mode}_{view}", lambda g=g, mode=mode: refine.full_sweep(g, mode))
             skip = timed(f"skip_{mode}_{view}", lambda g=g, mode=mode: refine.skip_singletons(g, mode))
             s = timed(f"contract_{mode}_{view}", lambda skip=skip: summary.of(skip))
@@ -66,9 +75,12 @@ def main() -> None:
             }
     g = views.graph(spark, d, "dialogue").committed()
     for name, f in (("edge_layout", lambda: baselines.edge_resident(g, "dual")), ("mr_single", lambda: baselines.map_reduce_single(g)), ("mr_cluster", lambda: baselines.map_reduce_cluster(g)), ("stable_skip", lambda: baselines.stable_block_skip(g, "dual"))):
-        timed(f"{name}_dialogue", f)
+        if time.perf_counter() > until:
+            skipped.append(name)
+        else:
+            timed(f"{name}_dialogue", f)
     timed("graph_stats_catalog", lambda: commit(measures.graph_stats(*(lambda x: (x.nodes, x.edges))(views.graph(spark, d, "catalog")), "catalog")))
-    print(json.dumps({"metric": "summary_build_total", "value": round(sum(out.values()), 3), "unit": "sec", "queries": out, "sf": Path(d).name.removeprefix("sf"), "details": details}))
+    print(json.dumps({"metric": "summary_build_total", "value": round(sum(out.values()), 3), "unit": "sec", "queries": out, "sf": Path(d).name.removeprefix("sf"), "skipped": skipped, "details": details}))
 
 
 if __name__ == "__main__":
