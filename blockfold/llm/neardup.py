@@ -15,8 +15,9 @@
    different components: those share at most what neither has to its own component.  The
    member with the fewest of its own is the next hub.
 7. Members of one bucket that are then still in different components, were not compared yet
-   and can reach the threshold by that bound are paired, estimated and confirmed in the same
-   way.  So every pair that shares a bucket is connected, was compared, or cannot be a link.
+   and can reach the threshold by that bound and by the overlap of their bit signatures (an
+   upper bound of what two sets share, so it drops no link) are paired, estimated and
+   confirmed in the same way.  So every pair that shares a bucket is connected, was compared, or cannot be a link.
 
 With 64 bands of 5 registers, a pair at similarity 0.75 shares no bucket with a chance of
 3e-8 and less above; the estimate drops such a pair with a chance of 3e-7.
@@ -28,8 +29,6 @@ null as component and are not kept.  Empty tables give no rows; other columns ar
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -45,6 +44,8 @@ MARGIN = 0.12
 SALT_ROWS = 512
 SLICE = 1 << 18  # bytes of text hashed at a time
 SIEVE_BITS = 1 << 24
+SIGNATURE = 1 << 12
+BLOCK, TILE = 1024, 256  # members of a part of a bucket; members compared at a time
 _rng = np.random.default_rng(20240229)
 _MUL = (_rng.integers(0, 2**32, REGISTERS, dtype=np.uint32) | np.uint32(1))[:, None]
 _ADD = _rng.integers(0, 2**32, REGISTERS, dtype=np.uint32)[:, None]
@@ -114,33 +115,6 @@ def _banded(reps: DataFrame) -> DataFrame:
     return reps.select("id", "sketch").mapInArrow(run, "key long, band int, id long")
 
 
-def _unfolded(reps: DataFrame) -> DataFrame:
-    """(id, keys, registers): a short form of the bucket keys, and the registers, as arrays."""
-
-    def run(batches):
-        for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
-                r = registers_of(part.column("sketch"))
-                rows = np.arange(len(r) + 1, dtype=np.int32)
-                keys = pa.ListArray.from_arrays(rows * BANDS, pa.array(band_keys(r).astype(np.int32).ravel()))
-                registers = pa.ListArray.from_arrays(rows * REGISTERS, pa.array(r.view(np.int16).ravel()))
-                yield pa.RecordBatch.from_pydict({"id": part.column("id"), "keys": keys, "registers": registers})
-
-    return reps.select("id", "sketch").mapInArrow(run, "id long, keys array<int>, registers array<smallint>")
-
-
-def _agreeing(a: str, b: str):
-    """How many registers of two arrays agree."""
-    return F.aggregate(F.zip_with(a, b, lambda x, y: F.when(x == y, 1).otherwise(0)), F.lit(0), lambda acc, x: acc + x)
-
-
-def _first_met(a: str, b: str, band: str):
-    """Do two documents share no bucket of a lower band?  So each pair comes from one of its buckets only."""
-    lower = F.zip_with(F.slice(a, 1, F.col(band)), F.slice(b, 1, F.col(band)), lambda x, y: x == y)
-    return ~F.exists(lower, lambda same: same)
-
-
 def _likely(pairs: DataFrame, reps: DataFrame, least: float) -> DataFrame:
     """Pairs (hub, member) whose estimate does not fall below ``least``."""
     side = lambda k, n: reps.select(F.col("id").alias(k), F.col("n").alias(f"n_{n}"), F.col("sketch").alias(f"s_{n}"))
@@ -168,19 +142,25 @@ def _sieve(ids: DataFrame) -> np.ndarray:
     return out
 
 
-def _confirmed(pairs: DataFrame, docs: DataFrame, words: int, threshold: int) -> DataFrame:
-    """Pairs whose full sets meet the threshold: 100 * |both| >= threshold * |either|."""
-    pairs = materialise(pairs)
-    involved = pairs.select(F.col("hub").alias("id")).unionByName(pairs.select(F.col("member").alias("id")))
-    shared = docs.sparkSession.sparkContext.broadcast(_sieve(involved).view(np.uint64))
+def _sets_of(ids: DataFrame, docs: DataFrame, words: int) -> DataFrame:
+    """(id, own): sorted shingle hashes of the documents in ``ids``, and of some others."""
+    shared = docs.sparkSession.sparkContext.broadcast(_sieve(ids).view(np.uint64))
 
-    def sets(batches):
+    def run(batches):
         for batch in _sifted(batches, shared.value):
             for a, b in text_slices(batch, "text", SLICE):
                 own = [x.astype("<u8").tobytes() for x in shingle_sets(texts(batch, "text", a, b), words)]
                 yield pa.RecordBatch.from_pydict({"id": batch.column("id").slice(a, b - a), "own": pa.array(own, pa.binary())})
 
-    full = docs.where("id is not null").withColumn("slot", F.pmod(F.xxhash64("id"), F.lit(SIEVE_BITS))).mapInArrow(sets, "id long, own binary")
+    return docs.where("id is not null").withColumn("slot", F.pmod(F.xxhash64("id"), F.lit(SIEVE_BITS))).mapInArrow(run, "id long, own binary")
+
+
+def _ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("hub").alias("id")).unionByName(pairs.select(F.col("member").alias("id")))
+
+
+def _confirmed(pairs: DataFrame, full: DataFrame, threshold: int) -> DataFrame:
+    """Written pairs whose full sets meet the threshold: 100 * |both| >= threshold * |either|."""
     # Rows of one id: any of its rows that sits in a class; ids are unique in a corpus.
     parts = pairs.groupBy("hub").count().select("hub", F.ceil(F.col("count") / SALT_ROWS).cast("int").alias("salts"))
     asked = pairs.join(parts, "hub").select("hub", "member", F.pmod(F.xxhash64("member"), F.col("salts")).cast("int").alias("salt"))
@@ -227,24 +207,98 @@ def _reachable(threshold: int, n, common, m, common_m):
     return (both * 100 >= (n + m - both) * threshold) & (both > 0)
 
 
-def _own_shingles(mixed: DataFrame, docs: DataFrame, words: int) -> DataFrame:
-    """(id, own): how many of a document's shingles no document of another component of ``mixed`` has."""
-    ids = materialise(mixed.select("id", "c").distinct())
-    shared = docs.sparkSession.sparkContext.broadcast(_sieve(ids).view(np.uint64))
+def _own_shingles(held: DataFrame) -> DataFrame:
+    """(id, own): how many of a document's shingles no document of another component of ``held`` has."""
 
     def run(batches):
-        for batch in _sifted(batches, shared.value):
-            for a, b in text_slices(batch, "text", SLICE):
-                own = list(shingle_sets(texts(batch, "text", a, b), words))
-                at = np.repeat(np.asarray(batch.column("id").slice(a, b - a)), [len(x) for x in own])
-                yield pa.RecordBatch.from_pydict({"id": pa.array(at, pa.int64()), "s": pa.array(np.concatenate(own).view(np.int64) if own else [], pa.int64())})
+        for whole in batches:
+            for batch in (whole.slice(i, 256) for i in range(0, whole.num_rows, 256)):
+                sets = [np.frombuffer(x, "<i8") for x in batch.column("own").to_pylist()]
+                sizes = [len(x) for x in sets]
+                yield pa.RecordBatch.from_pydict({"id": pa.array(np.repeat(np.asarray(batch.column("id")), sizes), pa.int64()), "c": pa.array(np.repeat(np.asarray(batch.column("c")), sizes), pa.int64()), "s": pa.array(np.concatenate(sets), pa.int64())})
 
-    found = docs.where("id is not null").withColumn("slot", F.pmod(F.xxhash64("id"), F.lit(SIEVE_BITS))).mapInArrow(run, "id long, s long")
-    owned = found.join(ids, "id")
+    owned = held.select("id", "c", "own").mapInArrow(run, "id long, c long, s long")
     once = owned.groupBy("s").agg(F.min("c").alias("c"), F.max("c").alias("top")).where("c = top").select("s")
     return owned.join(once, "s").groupBy("id").agg(F.countDistinct("s").alias("own"))
 
 
+def _signed(held: DataFrame) -> DataFrame:
+    """(id, bits, slack): a bit for each of ``SIGNATURE`` slots that a shingle falls in, and how many shingles share a slot.
+
+    Two sets have at most as many shingles in common as slots, and the smaller slack of the two.
+    """
+
+    def run(batches):
+        for batch in batches:
+            for part in (batch.slice(i, 512) for i in range(0, batch.num_rows, 512)):
+                sets = [np.frombuffer(x, "<u8") for x in part.column("own").to_pylist()]
+                hit = np.zeros((len(sets), SIGNATURE), np.uint8)
+                for at, own in enumerate(sets):
+                    hit[at, (own % np.uint64(SIGNATURE)).astype(np.int64)] = 1
+                slack = np.array([len(x) for x in sets], np.int64) - hit.sum(axis=1, dtype=np.int64)
+                bits = [x.tobytes() for x in np.packbits(hit, axis=1)]
+                yield pa.RecordBatch.from_pydict({"id": part.column("id"), "bits": pa.array(bits, pa.binary()), "slack": pa.array(slack)})
+
+    signed = held.select("id", "own").mapInArrow(run, "id long, bits binary, slack long")
+    # Ids of several rows get no bound.
+    return signed.groupBy("id").agg(F.min_by("bits", "slack").alias("bits"), F.when(F.count("*") == 1, F.min("slack")).otherwise(F.lit(1 << 40)).alias("slack"))
+
+
+def _groups(batches, keys: list[str]):
+    """Runs of rows with equal keys, from sorted batches."""
+    parts, at = [], None
+    for batch in batches:
+        columns = [np.asarray(batch.column(k)) for k in keys]
+        change = np.flatnonzero(np.logical_or.reduce([np.diff(c) != 0 for c in columns])) + 1
+        edges = [0, *change.tolist(), batch.num_rows]
+        for a, b in zip(edges, edges[1:], strict=False):
+            if b > a:
+                own = tuple(c[a] for c in columns)
+                if parts and own != at:
+                    yield pa.Table.from_batches(parts)
+                    parts = []
+                at = own
+                parts.append(batch.slice(a, b - a))
+    if parts:
+        yield pa.Table.from_batches(parts)
+
+
+def _met(rest: DataFrame, threshold: int) -> DataFrame:
+    """Pairs (hub, member) of different components in one bucket that both bounds leave possible.
+
+    A bucket is cut into parts of about ``BLOCK`` members; each two parts meet in a task of their own.
+    """
+    parts = rest.groupBy("key").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("parts"))
+    cut = rest.join(parts, "key").withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
+    dealt = cut.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).withColumns({"lo": F.least("part", "other"), "hi": F.greatest("part", "other")})
+
+    def run(batches):
+        for group in _groups(batches, ["key", "lo", "hi"]):
+            part, ids, c, n, common, slack = (group[k].to_numpy() for k in ("part", "id", "c", "n", "common", "slack"))
+            if c.min() == c.max():
+                continue
+            bits = np.unpackbits(np.frombuffer(b"".join(group["bits"].to_pylist()), np.uint8).reshape(len(ids), -1), axis=1)
+            within = group["lo"][0] == group["hi"][0]
+            hub, member = [], []
+            for i in range(0, len(ids), TILE):
+                p = slice(i, i + TILE)
+                own = bits[p].astype(np.float32)
+                for j in range(i, len(ids), TILE):
+                    q = slice(j, j + TILE)
+                    slots = (own @ (own if i == j else bits[q].astype(np.float32)).T).astype(np.int64)
+                    both = np.minimum(slots + np.minimum.outer(slack[p], slack[q]), np.minimum.outer(common[p], common[q]))
+                    fits = (both > 0) & (100 * both >= threshold * (np.add.outer(n[p], n[q]) - both)) & (c[p][:, None] != c[q])
+                    if not within:
+                        fits &= part[p][:, None] != part[q]
+                    x, y = np.nonzero(fits)
+                    hub.append(np.minimum(ids[p][x], ids[q][y]))
+                    member.append(np.maximum(ids[p][x], ids[q][y]))
+            yield pa.RecordBatch.from_pydict({"hub": pa.array(np.concatenate(hub)), "member": pa.array(np.concatenate(member))})
+
+    dealt = dealt.select("key", "lo", "hi", "part", "id", "c", "n", "common", "slack", "bits")
+    return dealt.repartition("key", "lo", "hi").sortWithinPartitions("key", "lo", "hi").mapInArrow(run, "hub long, member long").distinct()
+
+
 def _sifted(batches, sieve: np.ndarray):
     """Batches without rows whose slot is not in the sieve."""
     for batch in batches:
@@ -265,31 +319,30 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     hubs = banded.groupBy("key").agg(F.min("id").alias("hub"), F.max("id").alias("top")).where("hub < top").select("key", "hub")
     buckets = materialise(banded.join(hubs, "key").select("key", "band", "hub", "id"))
     first = materialise(buckets.where("hub <> id").select("hub", F.col("id").alias("member")).distinct())
-    links = _confirmed(_likely(first, reps, least), source, words, threshold)
+    likely = materialise(_likely(first, reps, least))
+    links = _confirmed(likely, _sets_of(_ends(likely), source, words), threshold)
     groups = components(links)
 
     # Buckets that hold several components still: what their members have alone bounds what they share.
     mixed = _mixed(buckets, groups)
-    alone = _own_shingles(mixed, source, words)
+    ids = materialise(mixed.select("id", "c").distinct())
+    held = materialise(_sets_of(ids, source, words).join(ids, "id"))  # every later pair is of these documents
+    alone = _own_shingles(held)
     sized = reps.select("id", "n").join(alone, "id", "left").select("id", (F.col("n") - F.coalesce("own", F.lit(0))).alias("common"), "n")
     rest = materialise(mixed.join(sized, "id"))
     central = rest.groupBy("key").agg(F.min_by(F.struct("id", "c", "n", "common"), F.struct(F.col("common") - F.col("n"), "id")).alias("h"))
     outer = rest.join(central.where("h.id is not null"), "key").where("id <> h.id and c <> h.c")
     bounded = outer.where(_reachable(threshold, F.col("n"), F.col("common"), F.col("h.n"), F.col("h.common")))
     second = materialise(_ordered(F.col("id"), F.col("h.id"), bounded).join(first, ["hub", "member"], "left_anti"))
-    more = _confirmed(_likely(second, reps, least), source, words, threshold)
+    more = _confirmed(materialise(_likely(second, reps, least)), held.select("id", "own"), threshold)
     if more.limit(1).count():
         links = links.unionByName(more)
         groups = components(links)
 
     rest = _mixed(buckets, groups).join(sized, "id")  # components only grew, so the bounds hold
-    unfolded = _unfolded(reps.join(rest.select("id").distinct(), "id", "left_semi"))
-    rest = materialise(rest.join(unfolded, "id"))
-    fits = _reachable(threshold, F.col("p.n"), F.col("p.common"), F.col("q.n"), F.col("q.common"))
-    alike = _first_met("p.keys", "q.keys", "p.band") & (_agreeing("p.registers", "q.registers") >= math.floor(least * REGISTERS))
-    met = rest.alias("p").join(rest.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.c") < F.col("q.c")) & fits & alike)
-    pairs = _ordered(F.col("p.id"), F.col("q.id"), met).join(first, ["hub", "member"], "left_anti").join(second, ["hub", "member"], "left_anti")
-    more = _confirmed(_likely(pairs, reps, least), source, words, threshold)
+    met = _met(rest.join(_signed(held), "id"), threshold)
+    pairs = met.join(first, ["hub", "member"], "left_anti").join(second, ["hub", "member"], "left_anti")
+    more = _confirmed(materialise(_likely(pairs, reps, least)), held.select("id", "own"), threshold)
     if more.limit(1).count():
         groups = components(links.unionByName(more))
 
