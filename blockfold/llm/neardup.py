@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, table, text_slices, texts
+from .common import materialise, small_batches, table, text_slices, texts
 from .components import components
 from .shingles import WORDS, mix, shingle_sets
 
@@ -307,8 +307,7 @@ def _sifted(batches, sieve: np.ndarray):
         yield batch.filter(pa.array(hit.astype(bool)))
 
 
-def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = WORDS, threshold: int = 75) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept), one row per document row."""
+def _grouped(docs: DataFrame, doc_id: str, text: str, words: int, threshold: int) -> DataFrame:
     source = docs.select(F.col(doc_id).cast("long").alias("id"), F.col(text).alias("text"))
     seen = materialise(profiles(source, words))
     classes = seen.where("n > 0 and id is not null").groupBy("n", "s", "x").agg(F.min("id").alias("rep"))
@@ -352,6 +351,12 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("id").isNotNull(), component).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))
 
 
+def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = WORDS, threshold: int = 75) -> DataFrame:
+    """(doc_id, n_shingles, component_id, kept), one row per document row."""
+    with small_batches(docs.sparkSession):
+        return _grouped(docs, doc_id, text, words, threshold)
+
+
 def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = WORDS, threshold: int = 75) -> DataFrame:
     """``docs`` with one document of each group: rows of another id than the group's smallest go, and so do repeated
     rows of one id.  Rows with a null id stay: nothing can name them."""
