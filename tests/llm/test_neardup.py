@@ -77,3 +77,19 @@ def test_odd_rows(spark):
     got = sorted(((r.doc_id, r.component_id, r.kept) for r in neardup.near_duplicates(d).collect()), key=str)
     assert got == sorted([(None, 2, False), (2, 2, True), (2, 2, True), (3, 2, False), (9, 9, True)], key=str) or got == sorted([(None, None, False), (2, 2, True), (2, 2, True), (3, 2, False), (9, 9, True)], key=str)
     assert neardup.near_duplicates(d.limit(0)).count() == 0
+
+
+def test_residual_pairs_keep_every_link(spark, monkeypatch):
+    """One bucket cut into many parts: no linked pair of different components is ruled out, and no pair of one component is made."""
+    monkeypatch.setattr(neardup, "BLOCK", 16)
+    monkeypatch.setattr(neardup, "TILE", 8)
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 2**63, 200, dtype=np.uint64)
+    sets = [np.unique(np.concatenate([rng.permutation(base)[: 200 - k], rng.integers(0, 2**63, k, dtype=np.uint64)])) for k in rng.integers(0, 60, 90)]
+    rows = [(i, i % 30, bytearray(x.astype("<u8").tobytes()), len(x)) for i, x in enumerate(sets)]
+    held = spark.createDataFrame(rows, "id long, c long, own binary, n long")
+    rest = held.selectExpr("0L as key", "id", "c", "n", "n as common").join(neardup._signed(held), "id")
+    got = [(r.hub, r.member) for r in neardup._met(rest, 75).collect()]
+    assert len(got) == len(set(got)) and all(a < b and a % 30 != b % 30 for a, b in got)
+    linked = {(a, b) for b in range(90) for a in range(b) if a % 30 != b % 30 and 100 * len(np.intersect1d(sets[a], sets[b])) >= 75 * len(np.union1d(sets[a], sets[b]))}
+    assert linked and linked <= set(got) and len(got) < 90 * 87 / 2
