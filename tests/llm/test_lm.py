@@ -4,6 +4,7 @@ import math
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from blockfold.llm import lm
 from blockfold.llm.common import words_spaced
@@ -100,3 +101,58 @@ def test_no_training_and_no_rows(spark):
     rows = lm.score(docs, counts).collect()
     assert [r.score for r in rows] == pytest.approx([-3 * 8 * math.log10(2), -8 * math.log10(2)]) and {r.n_known for r in rows} == {0}
     assert lm.score(docs.limit(0), counts).count() == 0
+
+
+class DeepTree(Tree):
+    """The same recursion to any depth."""
+
+    def __init__(self, train, depth):
+        self.n, self.depth = Counter(), depth
+        for t in train:
+            s = b"\n" * depth + stream(t)[3:]
+            for i in range(depth, len(s)):
+                for d in range(depth + 1):
+                    for j in range(8):
+                        self.n[s[i - d : i], (j, s[i] >> (8 - j)), (s[i] >> (7 - j)) & 1] += 1
+        self.contexts = {c for c, _, _ in self.n}
+
+    def weighted(self, c, node):
+        if len(c) == self.depth:
+            return self.block(c, node)
+        below = sum(self.weighted(bytes([x]) + c, node) for x in range(256) if bytes([x]) + c in self.contexts)
+        return np.logaddexp(math.log(0.5) + self.block(c, node), math.log(0.5) + below)
+
+    def one(self, c, full, node):
+        kt = (self.n[c, node, 1] + 0.5) / (self.n[c, node, 0] + self.n[c, node, 1] + 1)
+        if len(c) == self.depth:
+            return kt
+        share = math.exp(math.log(0.5) + self.block(c, node) - self.weighted(c, node))
+        return share * kt + (1 - share) * self.one(full[len(full) - len(c) - 1 :], full, node)
+
+    def score(self, text):
+        s, total = b"\n" * self.depth + stream(text)[3:], 0.0
+        for i in range(self.depth, len(s)):
+            for j in range(8):
+                p = self.one(b"", s[i - self.depth : i], (j, s[i] >> (8 - j)))
+                total += math.log10(p if (s[i] >> (7 - j)) & 1 else 1 - p)
+        return total
+
+
+@pytest.mark.parametrize(("depth", "most"), [(3, 0), (5, 1 << 16), (5, 9)])
+def test_strings_outside_the_hot_set_by_recursion(spark, depth, most):
+    train = spark.createDataFrame([(t,) for t in TRAIN], "text string")
+    docs = spark.createDataFrame(list(enumerate(TEST)), "doc_id long, text string")
+    counts = lm.materialise(lm.corpus_counts(train, depth=depth))
+    tree = DeepTree([t or "" for t in TRAIN], depth)
+    for r in lm.score(docs, counts, max_contexts=most, depth=depth).collect():
+        assert r.score == pytest.approx(tree.score(TEST[r.doc_id] or ""), rel=1e-9)
+
+
+@pytest.mark.parametrize("chunk", [1, 5, 1000])
+def test_subtrees_stay_whole(monkeypatch, chunk):
+    monkeypatch.setattr(lm, "_CHUNK", chunk)
+    c3 = np.sort(np.random.default_rng(1).integers(0, 6, 60))
+    key = np.arange(60)
+    batches = [pa.RecordBatch.from_pydict({"c3": c3[a : a + 7], "key": key[a : a + 7], "n": key[a : a + 7]}) for a in range(0, 60, 7)]
+    parts = [k for k, _ in lm._whole_subtrees(batches)]
+    assert np.concatenate(parts).tolist() == key.tolist() and len({(i, c) for i, k in enumerate(parts) for c in c3[k]}) == len(set(c3))
