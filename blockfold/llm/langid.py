@@ -8,9 +8,10 @@ best cosine falls below ``reject_share`` of the smallest one met in training, or
 no letter, is rejected.
 
 Document frequencies cover every training document.  The centroids are fitted on at most
-``fit_rows`` documents per language (the lowest hashes of their ids), which bounds what the
-driver holds.  Whole texts are read in both passes; nothing is shuffled but one row per
-n-gram cell and task.
+``fit_rows`` documents per language (the lowest 64-bit hashes of id and text, so that the rule
+is one at every size and rows tie only if they are equal), which bounds what the driver holds.
+Whole texts are read in each pass; nothing is shuffled but one row per n-gram cell and task
+and the narrow rows that may be among the lowest.
 
 Null texts, empty texts and texts without a letter get ``und``, score 0, rejected.  Rows
 without language teach nothing.  With no training row every text is ``und``.  Ties between
@@ -25,6 +26,7 @@ import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import fold_of, materialise, table, text_slices, texts, widened
@@ -34,7 +36,7 @@ FIT_ROWS = 400
 CENTROIDS = 3
 MAX_LANGUAGES = 1000
 _LETTER = regex.compile(r"\p{L}")
-_BUCKETS = 4096
+_BUCKET_BITS = 12
 
 
 @functools.lru_cache(maxsize=1)
@@ -98,21 +100,22 @@ def _chunks(batch: pa.RecordBatch):
 
 def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str = "doc_id", dims: int = DIMS, fit_rows: int = FIT_ROWS, centroids: int = CENTROIDS, reject_share: float = 0.2) -> dict:
     """The model: languages, their centroids with inverse document frequencies folded in apart, and the rejection bound."""
-    rows = train.select(F.col(lang).cast("string").alias("lang"), F.col(text).alias("text"), F.pmod(F.xxhash64(F.col(doc_id).cast("string")), F.lit(_BUCKETS)).alias("h")).where(F.col("lang").isNotNull() & F.col("text").isNotNull())
-    # Which hash buckets hold at most fit_rows documents of a language: counted on two narrow columns.
-    per = rows.groupBy("lang", "h").count()
+    rows = train.select(F.col(lang).cast("string").alias("lang"), F.col(text).alias("text"), F.xxhash64(F.col(doc_id).cast("string"), F.col(text)).alias("h")).where(F.col("lang").isNotNull() & F.col("text").isNotNull())
+    # The fit_rows-th lowest hash of each language lies in the bucket where the counts pass fit_rows; only rows up to it are sorted.
+    bucket = F.shiftright("h", 64 - _BUCKET_BITS)
+    per = rows.groupBy("lang", bucket.alias("b")).count()
     if per.select("lang").distinct().limit(MAX_LANGUAGES + 1).count() > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} languages")
-    bound: dict[str, list[int]] = {}
-    for r in per.orderBy("lang", "h").toLocalIterator():
-        top, n = bound.setdefault(r.lang, [-1, 0])
-        if n + r["count"] <= fit_rows or top < 0:
-            bound[r.lang] = [r.h, n + r["count"]]
-        else:
-            bound[r.lang][1] = fit_rows + 1
-    if not bound:
+    last: dict[str, list[int]] = {}
+    for r in per.orderBy("lang", "b").toLocalIterator():
+        if r.lang not in last or last[r.lang][1] < fit_rows:
+            last[r.lang] = [r.b, last.get(r.lang, [0, 0])[1] + r["count"]]
+    if not last:
         return {"languages": [], "centres": np.zeros((0, dims)), "owner": np.zeros(0, int), "idf": np.ones(dims), "least": 0.0}
-    limits = {k: v[0] for k, v in bound.items()}
+    ends = train.sparkSession.createDataFrame([(k, v[0]) for k, v in last.items()], "lang string, b long")
+    low = rows.select("lang", "h").join(F.broadcast(ends), "lang").where(bucket <= F.col("b"))
+    place = F.row_number().over(W.partitionBy("lang").orderBy("h"))
+    limits = {r.lang: r.h for r in low.withColumn("place", place).where(F.col("place") <= fit_rows).groupBy("lang").agg(F.max("h").alias("h")).collect()}  # one row per language
 
     def count(batches):
         df, n, room = np.zeros(dims, np.int64), 0, dict.fromkeys(limits, fit_rows)
@@ -122,19 +125,19 @@ def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str =
                 df += (own > 0).sum(axis=0)
                 n += b - a
                 langs, hs = batch.column("lang").slice(a, b - a).to_pylist(), batch.column("h").slice(a, b - a).to_pylist()
-                pick = [i for i, (l, h) in enumerate(zip(langs, hs, strict=True)) if h <= limits.get(l, -1)]
+                pick = [i for i, (l, h) in enumerate(zip(langs, hs, strict=True)) if l in limits and h <= limits[l]]
                 pick = [i for i in pick if (room.__setitem__(langs[i], room[langs[i]] - 1), room[langs[i]] >= 0)[1]]
                 if pick:
-                    yield pa.RecordBatch.from_pydict({"cell": pa.array([-2] * len(pick), pa.int32()), "n": pa.array([1] * len(pick), pa.int64()), "lang": [langs[i] for i in pick], "tf": pa.array([np.minimum(own[i], 65535).astype("<u2").tobytes() for i in pick], pa.binary())})
-        yield pa.RecordBatch.from_pydict({"cell": pa.array(range(-1, dims), pa.int32()), "n": pa.array([n, *df.tolist()], pa.int64()), "lang": pa.array([None] * (dims + 1), pa.string()), "tf": pa.array([None] * (dims + 1), pa.binary())})
+                    yield pa.RecordBatch.from_pydict({"cell": pa.array([-2] * len(pick), pa.int32()), "n": pa.array([1] * len(pick), pa.int64()), "lang": [langs[i] for i in pick], "h": pa.array([hs[i] for i in pick], pa.int64()), "tf": pa.array([np.minimum(own[i], 65535).astype("<u2").tobytes() for i in pick], pa.binary())})
+        yield pa.RecordBatch.from_pydict({"cell": pa.array(range(-1, dims), pa.int32()), "n": pa.array([n, *df.tolist()], pa.int64()), "lang": pa.array([None] * (dims + 1), pa.string()), "h": pa.array([None] * (dims + 1), pa.int64()), "tf": pa.array([None] * (dims + 1), pa.binary())})
 
-    seen = materialise(rows.select("lang", "text", "h").mapInArrow(count, "cell int, n long, lang string, tf binary"))
+    seen = materialise(rows.select("lang", "text", "h").mapInArrow(count, "cell int, n long, lang string, h long, tf binary"))
     df = np.zeros(dims + 1)
     for r in seen.where("cell >= -1").groupBy("cell").agg(F.sum("n").alias("n")).collect():  # dims + 1 rows
         df[r.cell + 1] = r.n
     idf = np.log((1 + df[0]) / (1 + df[1:])) + 1
     sample: dict[str, list[np.ndarray]] = {k: [] for k in sorted(limits)}
-    for r in seen.where("cell = -2").select("lang", "tf").orderBy("lang", "tf").toLocalIterator():
+    for r in seen.where("cell = -2").select("lang", "h", "tf").orderBy("lang", "h").toLocalIterator():
         if len(sample[r.lang]) < fit_rows:
             sample[r.lang].append(np.frombuffer(r.tf, "<u2"))
     languages = [k for k, v in sample.items() if v]

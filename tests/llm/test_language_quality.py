@@ -59,3 +59,13 @@ def test_quality_odd_rows(spark):
     labels = spark.createDataFrame([(1, None), (2, 5), (3, 1)], "doc_id long, quality int")
     assert {(r.score, r.predicted) for r in quality.score(stats, quality.learn(stats, labels)).collect()} == {(0.5, 1)}
     assert quality.score(stats.limit(0), None).count() == 0
+
+
+def test_fitting_sample_keeps_its_rule_on_many_rows(spark):
+    """More rows than fit_rows in one hash bucket: long texts, three in ten, must still be met."""
+    long = "every morning they walk along quiet rivers before work begins"
+    train = spark.range(200000).selectExpr("id as doc_id", f"if(id % 10 < 7, 'ab', '{long}') as text", "'en' as lang")
+    docs = spark.createDataFrame([(1, long)], "doc_id long, text string")
+    models = [langid.fit(train.repartition(n), fit_rows=20, centroids=2) for n in (1, 6)]
+    assert all(langid.predict(docs, m).first().score > 0.99 for m in models)
+    assert np.allclose(models[0]["centres"], models[1]["centres"])
