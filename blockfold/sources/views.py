@@ -4,10 +4,13 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..shipping import ship
 from .graph import EdgeGraph, from_edges, read_table
 
 
@@ -130,21 +133,73 @@ def corpus(spark: SparkSession, d: str) -> DataFrame:
     return _union([rule(docs, "lang"), rule(docs, "source"), rule(labels, "quality"), rule(labels, "toxic")])
 
 
-def embedneighbours(spark: SparkSession, d: str, k: int = 5, cells: int = 8) -> DataFrame:
-    """The k nearest vectors by cosine, each compared with all in its own cell of a coarse partition.
-
-    A vector's cell is given by the signs of its first components; with ``cells`` = 1 all are
-    compared with all.  Exploration only.
+def _nearest(k: int) -> Callable:
+    """Per cell of the grid: its queries' k best among its candidates, ties to the smaller id."""
+
+    def best_of(q, q_ids, x, ids, best):
+        rough = q @ x.T
+        rough[q_ids[:, None] == ids[None, :]] = -np.inf
+        # The product only chooses; what is within its error of the k-th best is summed again in one order.
+        least = np.partition(rough, -k, axis=1)[:, -k] if rough.shape[1] > k else np.full(len(q), -np.inf)
+        least = np.maximum(least, [b[1][-1] if len(b[1]) == k else -np.inf for b in best]) - 1e-9
+        for i in range(len(q)):
+            at = np.flatnonzero((rough[i] >= least[i]) & (rough[i] > -np.inf))
+            if len(at):
+                v = np.concatenate([best[i][0], ids[at]])
+                c = np.concatenate([best[i][1], np.cumsum(q[i] * x[at], axis=1)[:, -1]])
+                order = np.lexsort((v, -c))[:k]
+                best[i] = (v[order], c[order])
+
+    def run(batches):
+        cell, q, q_ids, best = None, None, None, []
+
+        def found():
+            sizes = [len(v) for v, _ in best]
+            return pa.RecordBatch.from_pydict({"a": pa.array(np.repeat(q_ids, sizes)), "b": pa.array(np.concatenate([v for v, _ in best])), "cos": pa.array(np.concatenate([c for _, c in best]))})
+
+        for batch in batches:
+            keys = np.stack([np.asarray(batch.column(c)).astype(np.int64) for c in ("d", "g", "h", "role")], axis=1)
+            ids = np.asarray(batch.column("id"))
+            cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1).tolist(), len(keys)]
+            for a, b in ((s, e) for m, n in zip(cuts, cuts[1:], strict=False) for s in range(m, n, 1024) for e in [min(n, s + 1024)]):
+                if tuple(keys[a, :3]) != cell:
+                    if best:
+                        yield found()
+                    cell, q, q_ids, best = tuple(keys[a, :3]), None, None, []
+                x = batch.column("u").slice(a, b - a).flatten().to_numpy().reshape(b - a, keys[a, 0])
+                if keys[a, 3] == 0:
+                    q, q_ids = (x, ids[a:b]) if q is None else (np.concatenate([q, x]), np.concatenate([q_ids, ids[a:b]]))
+                    best += [(np.zeros(0, np.int64), np.zeros(0))] * (b - a)
+                elif q is not None:
+                    best_of(q, q_ids, x, ids[a:b], best)
+        if best:
+            yield found()
+
+    return run
+
+
+def embedneighbours(spark: SparkSession, d: str, k: int = 5, shard_rows: int = 8192, group_rows: int = 2048) -> DataFrame:
+    """The k nearest vectors by cosine, exact: every vector is compared with all others of its length.
+
+    Candidates are dealt to shards, vectors as queries to groups; each group visits every
+    shard and the k best of each cell are merged.  Work grows with the square of the rows.
+    A vector that is null or zero, or holds a null or a component that is not finite, has no
+    cosine and takes no part, nor does a row without id.
     """
-    v = read_table(spark, d, "embeddings", ["vec_id", "embedding"]).where("embedding is not null")
-    bits = max(0, cells.bit_length() - 1)
-    cell = F.lit(0)
-    for i in range(bits):
-        cell = cell * 2 + F.when(F.try_element_at("embedding", F.lit(i + 1)) > 0, 1).otherwise(0)
-    norm = F.sqrt(F.aggregate("embedding", F.lit(0.0), lambda acc, x: acc + x * x))
-    unit = v.withColumn("cell", cell).withColumn("u", F.transform("embedding", lambda x: x / norm))
-    a, b = unit.select(F.col("vec_id").alias("a"), "cell", F.col("u").alias("ua")), unit.select(F.col("vec_id").alias("b"), "cell", F.col("u").alias("ub"))
-    near = a.join(b, "cell").where("a <> b").withColumn("cos", F.aggregate(F.zip_with("ua", "ub", lambda x, y: x * y), F.lit(0.0), lambda acc, x: acc + x))
+    ship(spark)
+    v = read_table(spark, d, "embeddings", ["vec_id", "embedding"]).where("vec_id is not null and embedding is not null")
+    v = v.select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("v"))
+    v = v.where(F.forall("v", lambda x: F.coalesce(F.abs(x) < float("inf"), F.lit(False))))
+    v = v.withColumn("norm", F.sqrt(F.aggregate("v", F.lit(0.0), lambda acc, x: acc + x * x))).where("norm > 0")
+    unit = v.select("id", F.size("v").alias("d"), F.transform("v", lambda x: x / F.col("norm")).alias("u"))
+    n = unit.count()
+    shards, groups = max(1, -(-n // shard_rows)), max(1, -(-n // group_rows))
+    dealt = lambda parts, salt: F.pmod(F.xxhash64("id", F.lit(salt)), F.lit(parts)).cast("int")
+    every = lambda parts: F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))
+    asked = unit.withColumn("g", dealt(groups, 0)).withColumn("h", every(shards)).withColumn("role", F.lit(0))
+    given = unit.withColumn("h", dealt(shards, 1)).withColumn("g", every(groups)).withColumn("role", F.lit(1))
+    cells = asked.unionByName(given).repartition("d", "g", "h").sortWithinPartitions("d", "g", "h", "role")
+    near = cells.mapInArrow(_nearest(k), "a long, b long, cos double")
     best = near.withColumn("r", F.row_number().over(W.partitionBy("a").orderBy(F.col("cos").desc(), "b"))).where(F.col("r") <= k)
     return _rule(best, _id("vec", "a"), "", _id("vec", "b"))
 

@@ -1,5 +1,6 @@
 """Toy graphs with known blocks, the given views' published counts, equality of all variants."""
 
+import numpy as np
 import pytest
 from blockfold.operators import audit, baselines, explore, measures, refine, summary
 from blockfold.operators.refine import Config
@@ -103,3 +104,17 @@ def test_collision_is_reported(spark, dialogue):
     with pytest.raises(RuntimeError):
         rounds = [{"blocks": 5}]
         refine._record(rounds, 4, 0, 0.0)
+
+
+def test_embedding_neighbours_are_exact(spark, tmp_path):
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(300, 6))
+    x[7], x[11] = 2 * x[3], 0.0
+    spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)] + [(900, None), (901, [1.0, None])], "vec_id long, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    norm = np.linalg.norm(x, axis=1)
+    cos = x @ x.T / np.maximum(np.outer(norm, norm), 1e-300)
+    cos[np.arange(300), np.arange(300)] = cos[:, 11] = -9
+    want = {(f"vec/{i}", f"vec/{j}") for i in range(300) if i != 11 for j in np.lexsort((np.arange(300), -cos[i].round(12)))[:5]}
+    for sizes in ({}, {"shard_rows": 70, "group_rows": 40}):
+        rows = views.embedneighbours(spark, str(tmp_path), **sizes).collect()
+        assert len(rows) == 299 * 5 and {(r.src, r.dst) for r in rows} == want
