@@ -11,8 +11,9 @@ that the markup leaves open stay only on pages without an article, and only if n
 ``differenced`` alone, without the markup, is there for pages that have none of it.
 
 One shuffle by range brings neighbours together, so a host of any size is spread over
-tasks; a task holds three pages at a time.  The first page of a task is compared with its
-successor, as the first of a host is.
+tasks; a task holds three pages at a time.  Each task's first and last page, whose neighbours
+lie in the tasks around it, are written with their blocks and finished in a second step, two
+rows a task, so no result depends on where the order is cut.
 
 Null and empty html gives an empty text; pages cut off inside a tag lose that tag only.
 Null URLs form a host of their own.  Repeated rows and equal URLs are neighbours in order of
@@ -25,10 +26,11 @@ import html as entities
 import re
 
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import materialise, small_batches, table
 
 MAIN, OPEN, AWAY = "main", "open", "away"
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<(?:[!?])[^>]*(?:>|\Z)|<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^'">]|"[^"]*"|'[^']*')*+)(?:>|\Z|["'][^>]*(?:>|\Z))""", re.DOTALL)
@@ -172,34 +174,76 @@ def extract(pages: DataFrame, page_id: str = "page_id", url: str = "url", html:
     names = ["page_id", "url", "text", "n_chars", "n_blocks", "n_shared", "partner_id"]
     schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64()), ("n_blocks", pa.int64()), ("n_shared", pa.int64()), ("partner_id", pa.int64())])
 
+    def result(before, page, after):
+        near = [p for p in (before, after) if p and p[2] == page[2]]
+        partner = max(near, key=lambda p: _prefix(p[3], page[3]), default=None)  # the first of equals: the one before
+        gone = shared([t for t, _ in page[4]], [t for t, _ in partner[4]]) if partner else set()
+        text = main_text(page[4], gone)
+        return page[0], page[1], text, len(text), len(page[4]), len(gone), partner[0] if partner else None
+
     def run(batches):
+        task = TaskContext.get().partitionId()
+
         def rows():
             for batch in batches:
                 for at in range(0, batch.num_rows, 64):
                     for r in batch.slice(at, 64).to_pylist():
                         yield r["page_id"], r["url"], r["host"], r["path"], blocks(r["html"])
 
-        def result(before, page, after):
-            near = [p for p in (before, after) if p and p[2] == page[2]]
-            partner = max(near, key=lambda p: _prefix(p[3], page[3]), default=None)  # the first of equals: the one before
-            gone = shared([t for t, _ in page[4]], [t for t, _ in partner[4]]) if partner else set()
-            text = main_text(page[4], gone)
-            return page[0], page[1], text, len(text), len(page[4]), len(gone), partner[0] if partner else None
+        def left_open(page, inner, place):
+            """A page at the task's edge, with its neighbour inside the task if it has one there."""
+            ends = [[{"page_id": p[0], "url": p[1], "host": p[2], "path": p[3], "texts": [t for t, _ in p[4]], "zones": [z for _, z in p[4]]}] if p else [] for p in (page, inner)]
+            return dict.fromkeys(names) | {"task": task, "place": place, "page": ends[0], "inner": ends[1]}
 
         out, before, page = [], None, None
         for after in rows():
             if page:
-                out.append(result(before, page, after))
+                out.append(dict(zip(names, result(before, page, after), strict=True)) if before else left_open(page, after, 0))
                 if len(out) == 256:
-                    yield pa.RecordBatch.from_pydict({k: list(v) for k, v in zip(names, zip(*out, strict=True), strict=True)}, schema=schema)
+                    yield pa.RecordBatch.from_pylist(out, schema=first_schema)
                     out = []
             before, page = page, after
         if page:
-            out.append(result(before, page, None))
-            yield pa.RecordBatch.from_pydict({k: list(v) for k, v in zip(names, zip(*out, strict=True), strict=True)}, schema=schema)
+            out.append(left_open(page, before, 1))
+            yield pa.RecordBatch.from_pylist(out, schema=first_schema)
+
+    def finish(batches):
+        def ends():
+            for batch in batches:
+                for r in batch.to_pylist():
+                    page, inner = ((e["page_id"], e["url"], e["host"], e["path"], list(zip(e["texts"], e["zones"], strict=True))) if e else None for e in ((r[c] or [None])[0] for c in ("page", "inner")))
+                    yield r["place"], page, inner
+
+        # Place 0: the page before it is the last one of the task before.  Place 1: the page after it
+        # is the first one of the next task; without an inner neighbour it is its task's only page.
+        last, held = None, None
+
+        def closed(after):
+            before, page, inner = held
+            return dict(zip(names, result(inner or before, page, after), strict=True))
+
+        for place, page, inner in ends():
+            if held and (place == 0 or inner is None):
+                yield pa.RecordBatch.from_pylist([closed(page)], schema=schema)
+                held = None
+            if place == 0:
+                yield pa.RecordBatch.from_pylist([dict(zip(names, result(last, page, inner), strict=True))], schema=schema)
+            else:
+                held = (last, page, inner)
+                last = page
+        if held:
+            yield pa.RecordBatch.from_pylist([closed(None)], schema=schema)
 
     near = keyed.repartitionByRange("host", "path", "page_id").sortWithinPartitions("host", "path", "page_id")
-    return near.mapInArrow(run, "page_id long, url string, text string, n_chars long, n_blocks long, n_shared long, partner_id long")
+    end = "array<struct<page_id: long, url: string, host: string, path: string, texts: array<string>, zones: array<string>>>"
+    wide = pa.list_(pa.struct([("page_id", pa.int64()), ("url", pa.string()), ("host", pa.string()), ("path", pa.string()), ("texts", pa.list_(pa.string())), ("zones", pa.list_(pa.string()))]))
+    first_schema = pa.schema([*schema, ("task", pa.int64()), ("place", pa.int64()), ("page", wide), ("inner", wide)])
+    plain = "page_id long, url string, text string, n_chars long, n_blocks long, n_shared long, partner_id long"
+    first = materialise(near.mapInArrow(run, f"{plain}, task long, place long, page {end}, inner {end}"))
+    edges = first.where("task is not null").select("task", "place", "page", "inner").repartition(1).sortWithinPartitions("task", "place")
+    with small_batches(pages.sparkSession, 64):
+        finished = materialise(edges.mapInArrow(finish, plain))
+    return first.where("task is null").select(*names).unionByName(finished)
 
 
 def op10_nearest_url_differencing(spark, sf_dir):

@@ -63,3 +63,25 @@ def test_given_pages(spark):
         inner = re.search(r"<article>(.*?)(?:</article>|<footer>|$)", r.html, re.S)[1]
         lines = [" ".join(unescape(re.sub(r"<[^>]*>", " ", x)).split()) for x in re.split(r"</?(?:p|h1)>", inner)]
         assert r.text == "\n".join(x for x in lines if x)
+
+
+def test_partners_across_tasks(spark):
+    """The same partners and texts wherever the order is cut."""
+    rows = [(i, f"http://{'ab'[i % 2]}.x/{i % 3}/{i % 5}/{i}", f"<div>Site {i % 2}</div><p>own {i}</p><div>end {i % 7}</div>") for i in range(40)] + [(99, "http://c.x/", "<p>one</p>")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    before = {c: spark.conf.get(c) for c in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.enabled")}
+    got = {}
+    try:
+        spark.conf.set("spark.sql.adaptive.enabled", "false")
+        for n in (1, 6, 17, 60):
+            spark.conf.set("spark.sql.shuffle.partitions", n)
+            got[n] = sorted(map(tuple, html.extract(df).collect()))
+    finally:
+        for c, v in before.items():
+            spark.conf.set(c, v)
+    order = sorted((url.split("/")[2], "/" + url.split("/", 3)[3], i) for i, url, _ in rows)
+    partner = {}
+    for at, (host, path, i) in enumerate(order):
+        near = [o for o in order[max(0, at - 1) : at] + order[at + 1 : at + 2] if o[0] == host]
+        partner[i] = max(near, key=lambda o: html._prefix(o[1], path))[2] if near else None
+    assert {r[0]: r[6] for r in got[1]} == partner and all(got[n] == got[1] for n in got)
