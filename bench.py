@@ -3,7 +3,7 @@
 Per view: load, full sweep, singleton skip, contraction and write are timed apart, so that
 ratios can be set beside the published ones.  $BENCH_RUNS (1) repeats; with 3 or more the
 smallest and largest are dropped and the rest averaged.  Once $BENCH_BUDGET_S (600) has passed, what
-is not yet timed is left out and named under "skipped".
+is not yet timed is left out and named under "skipped", and no total is given.
 """
 
 from __future__ import annotations
@@ -27,6 +27,11 @@ def resource_cost(seconds: float, cores: int, gigabytes: float) -> dict:
     return {"core_hours": seconds * cores / 3600, "gb_hours": seconds * gigabytes / 3600}
 
 
+def total(times: dict[str, float], skipped: list[str]) -> float | None:
+    """The sum of all timings; none where something was left out, since it would look fast."""
+    return None if skipped else round(sum(times.values()), 3)
+
+
 def main() -> None:
     from blockfold.operators import baselines, measures, refine, summary
     from blockfold.operators.state import commit, shared_dir
@@ -73,14 +78,18 @@ def main() -> None:
                 "full_over_skip": round(out[f"full_{mode}_{view}"] / out[f"skip_{mode}_{view}"], 3), "load_write_over_build": round((out[f"load_{view}"] + out[f"write_{mode}_{view}"]) / build, 3),
                 "full_s": [round(r["seconds"], 2) for r in full.rounds], "skip_s": [round(r["seconds"], 2) for r in skip.rounds], **{k: round(v, 5) for k, v in resource_cost(build, int(cpus), 12).items()},
             }
-    g = views.graph(spark, d, "dialogue").committed()
-    for name, f in (("edge_layout", lambda: baselines.edge_resident(g, "dual")), ("mr_single", lambda: baselines.map_reduce_single(g)), ("mr_cluster", lambda: baselines.map_reduce_cluster(g)), ("stable_skip", lambda: baselines.stable_block_skip(g, "dual"))):
+    for view in ("dialogue", "catalog", "follower"):
         if time.perf_counter() > until:
-            skipped.append(name)
-        else:
-            timed(f"{name}_dialogue", f)
+            skipped.append(f"baselines_{view}")
+            continue
+        g = views.graph(spark, d, view).committed()
+        for name, f in (("edge_layout", lambda g=g: baselines.edge_resident(g, "dual")), ("mr_single", lambda g=g: baselines.map_reduce_single(g)), ("mr_cluster", lambda g=g: baselines.map_reduce_cluster(g)), ("stable_skip", lambda g=g: baselines.stable_block_skip(g, "dual"))):
+            if time.perf_counter() > until:
+                skipped.append(f"{name}_{view}")
+            else:
+                timed(f"{name}_{view}", f)
     timed("graph_stats_catalog", lambda: commit(measures.graph_stats(*(lambda x: (x.nodes, x.edges))(views.graph(spark, d, "catalog")), "catalog")))
-    print(json.dumps({"metric": "summary_build_total", "value": round(sum(out.values()), 3), "unit": "sec", "queries": out, "sf": Path(d).name.removeprefix("sf"), "skipped": skipped, "details": details}))
+    print(json.dumps({"metric": "summary_build_total", "value": total(out, skipped), "unit": "sec", "queries": out, "sf": Path(d).name.removeprefix("sf"), "skipped": skipped, "details": details}))
 
 
 if __name__ == "__main__":
