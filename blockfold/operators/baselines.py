@@ -21,7 +21,7 @@ def _loop(graph: EdgeGraph, step, cfg: Config) -> Result:
     while refine._goes_on(rounds, n, cfg):
         began = perf_counter()
         state = step(state, len(rounds))
-        blocks, singletons = measures.counts(measures.block_sizes(state))
+        blocks, singletons = measures.counts(state)
         refine._record(rounds, blocks, singletons, began, visited=n, live_edges=None)
     return Result(graph, state, rounds)
 
@@ -42,7 +42,7 @@ def edge_resident(graph: EdgeGraph, mode: str = "dual", cfg: Config | None = Non
             parts.append(edges.select(F.col("src").alias("node"), F.lit("+").alias("dir"), "label", F.col(f"d{now}").alias("nbr_block")))
         if mode != "fw":
             parts.append(edges.select(F.col("dst").alias("node"), F.lit("-").alias("dir"), "label", F.col(f"s{now}").alias("nbr_block")))
-        found = (parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])).distinct()
+        found = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
         after = commit(signature.digest(found, state, "xx128", cfg.history))
         to = lambda end, name: after.select(F.col("node").alias(end), F.col("block").alias(name))
         kept = edges.select("src", "label", "dst", f"s{now}", f"d{now}")
@@ -63,7 +63,7 @@ def map_reduce_single(graph: EdgeGraph, splits: int = 4, cfg: Config | None = No
     def step(state: DataFrame, k: int) -> DataFrame:
         near = state.select(F.col("node").alias("dst"), F.col("block").alias("nbr_block"))
         messages = graph.edges.join(near, "dst").select(F.col("src").alias("node"), F.lit("+").alias("dir"), "label", "nbr_block")
-        one = messages.repartition(1).distinct()  # the single reducer
+        one = messages.repartition(1)  # the single reducer
         after = signature.digest(one, state.repartition(1), "xx128", cfg.history).coalesce(1)
         path = f"{root}/{k}"
         after.repartition(splits).write.option("compression", "gzip").json(path)
@@ -78,7 +78,7 @@ def map_reduce_cluster(graph: EdgeGraph, cfg: Config | None = None) -> Result:
 
     def step(state: DataFrame, k: int) -> DataFrame:
         carried = commit(graph.edges.join(state.select(F.col("node").alias("dst"), F.col("block").alias("dst_block")).hint("shuffle_hash"), "dst"))
-        found = carried.select(F.col("src").alias("node"), F.lit("+").alias("dir"), "label", F.col("dst_block").alias("nbr_block")).distinct()
+        found = carried.select(F.col("src").alias("node"), F.lit("+").alias("dir"), "label", F.col("dst_block").alias("nbr_block"))
         return commit(signature.digest(found, state, "xx128", cfg.history))
 
     return _loop(graph, step, cfg)
@@ -89,7 +89,7 @@ def skew_balanced(graph: EdgeGraph, salts: int = 8, cfg: Config | None = None) -
     cfg = cfg or Config()
 
     def step(state: DataFrame, k: int) -> DataFrame:
-        return commit(signature.digest(signature.entries(graph.edges, state, "fw"), state, "xx128", cfg.history, salts))
+        return commit(signature.digest(signature.raw_entries(graph.edges, state, "fw"), state, "xx128", cfg.history, salts))
 
     return _loop(graph, step, cfg)
 
@@ -106,7 +106,7 @@ def message_passing(graph: EdgeGraph, mode: str = "dual", cfg: Config | None = N
             sends.append(F.struct(F.col("src").alias("sender"), F.col("dst").alias("node"), F.lit("-").alias("dir")))
         routes = graph.edges.select("label", F.explode(F.array(*sends)).alias("m")).select("m.sender", "m.node", "m.dir", "label")
         messages = routes.join(state.select(F.col("node").alias("sender"), F.col("block").alias("nbr_block")), "sender")
-        return commit(signature.digest(messages.select("node", "dir", "label", "nbr_block").distinct(), state, "xx128", cfg.history))
+        return commit(signature.digest(messages.select("node", "dir", "label", "nbr_block"), state, "xx128", cfg.history))
 
     return _loop(graph, step, cfg)
 
@@ -129,14 +129,14 @@ def stable_block_skip(graph: EdgeGraph, mode: str = "dual", cfg: Config | None =
         mine = old.join(touched, "node", "left_semi")
         fw = graph.edges.join(touched.select(F.col("node").alias("src")), "src", "left_semi").select("src", "label", "dst")
         bw = graph.edges.join(touched.select(F.col("node").alias("dst")), "dst", "left_semi").select("src", "label", "dst")
-        found = signature.entries(fw, old, mode, bw) if mode != "bw" else signature.entries(bw, old, "bw")
+        found = signature.raw_entries(fw, old, mode, bw) if mode != "bw" else signature.raw_entries(bw, old, "bw")
         hashed = commit(signature.digest(found, mine, "xx128", True).withColumnRenamed("block", "new").join(mine, "node"))
         groups = hashed.groupBy("block", "new").agg(F.count("*").alias("size"), F.min("node").alias("first"))
         largest = groups.groupBy("block").agg(F.min_by("new", F.struct((-F.col("size")).alias("s"), "first")).alias("largest"), F.sum("size").alias("hit"))
         whole = old.groupBy("block").agg(F.count("*").alias("all")).join(largest, "block").where("hit = all").select("block", "largest")
         moved = hashed.join(whole, "block", "left").select("node", F.when(F.col("new") == F.col("largest"), F.col("block")).otherwise(F.col("new")).alias("next"))
         state = commit(old.join(moved, "node", "left").select("node", F.coalesce("next", "block").alias("block"), (F.col("next").isNotNull() & (F.col("next") != F.col("block"))).alias("changed")))
-        blocks, singletons = measures.counts(measures.block_sizes(state))
+        blocks, singletons = measures.counts(state)
         refine._record(rounds, blocks, singletons, began, visited=touched.count(), live_edges=None)
     return Result(graph, state.select("node", "block"), rounds)
 

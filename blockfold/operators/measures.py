@@ -11,16 +11,11 @@ def block_sizes(state: DataFrame) -> DataFrame:
     return state.groupBy("block").agg(F.count("*").alias("size"), F.min("node").alias("first"))
 
 
-def block_count(state: DataFrame, count: str = "sizes") -> int:
-    """Distinct ids in use: by counting distinct ids, or by the map of sizes."""
+def counts(state: DataFrame, count: str = "sizes") -> tuple[int, int | None]:
+    """(blocks, singletons) in one action: by the map of sizes, or (blocks, None) by counting distinct ids alone."""
     if count == "distinct":
-        return state.agg(F.countDistinct("block").alias("n")).first().n
-    return block_sizes(state).count()
-
-
-def counts(sizes: DataFrame) -> tuple[int, int]:
-    """(blocks, singletons) in one action."""
-    r = sizes.agg(F.count("*").alias("b"), F.count(F.when(F.col("size") == 1, 1)).alias("s")).first()
+        return state.agg(F.countDistinct("block").alias("n")).first().n, None
+    r = state.groupBy("block").agg(F.count("*").alias("size")).agg(F.count("*").alias("b"), F.count_if(F.col("size") == 1).alias("s")).first()
     return r.b, r.s
 
 

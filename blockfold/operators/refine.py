@@ -16,12 +16,14 @@ from pyspark.sql import functions as F
 
 from ..functions import digests
 from ..sources.graph import EdgeGraph
-from . import measures, signature
-from .state import commit, initial, prune_edges, split_singletons
+from . import finish, measures, signature
+from .state import commit, initial, keep, observed, prune_edges, split_singletons
 
 
 @dataclass
 class Config:
+    """Options of both loops; those below ``storage`` are the skip loop's alone."""
+
     family: str = "xx128"
     history: bool = True
     max_rounds: int | None = None
@@ -29,12 +31,15 @@ class Config:
     count: str = "sizes"
     compare_initial: bool = False
     stop_discrete: bool = False
+    storage: str = "written"  # or "memory"
     skip_lag: int = 1
-    fold: bool = False
+    fold: str | bool = "seen"  # entries from frozen nodes: "seen" once, then dropped; True: combined apart; False: read in every round
     exchange: str = "shuffle"
     broadcast_rows: int = 2_000_000  # more active nodes than this are shuffled, not broadcast
     count_live: bool = False
-    compact: float = 0.3  # live edges are rewritten when they shrank by this share
+    least_alone: float = 0.05  # lone nodes leave the loop once they are this share of the active ones (at once where visits are counted)
+    compact: float = 0.5  # live edges are rewritten when the active nodes shrank by this share
+    finish_rows: int = 1 << 20  # once no more live entries and nodes than this are left, one task ends the loop (0: never)
 
 
 @dataclass
@@ -57,19 +62,21 @@ class Result:
         return spark.createDataFrame([tuple(r[c] for c in columns) for r in self.rounds], schema)
 
 
-def round_full(graph: EdgeGraph, state: DataFrame, mode: str, cfg: Config) -> DataFrame:
+def round_full(graph: EdgeGraph, state: DataFrame, mode: str, cfg: Config, first: bool = False) -> DataFrame:
     """All nodes' next ids, read from the last round's only."""
-    return signature.digest(signature.entries(graph.edges, state, mode), state, cfg.family, cfg.history, cfg.salt)
+    found = signature.first_entries(graph.edges, digests.start(cfg.family), mode) if first else signature.raw_entries(graph.edges, state, mode)
+    return signature.digest(found, state, cfg.family, cfg.history, cfg.salt)
 
 
 def converged(before: int | None, now: int) -> bool:
     return before == now
 
 
-def _record(rounds: list[dict], blocks: int, singletons: int, began: float, **more) -> None:
+def _record(rounds: list[dict], blocks: int, singletons: int | None, began: float, **more) -> None:
     if rounds and blocks < rounds[-1]["blocks"]:
         raise RuntimeError("fewer blocks than in the round before: two signatures share a hash")
-    rounds.append({"round": len(rounds) + 1, "blocks": blocks, "singletons": singletons, "non_singletons": blocks - singletons, "seconds": perf_counter() - began, **more})
+    larger = None if singletons is None else blocks - singletons
+    rounds.append({"round": len(rounds) + 1, "blocks": blocks, "singletons": singletons, "non_singletons": larger, "seconds": perf_counter() - began, **more})
 
 
 def _goes_on(rounds: list[dict], n: int, cfg: Config) -> bool:
@@ -91,10 +98,8 @@ def full_sweep(graph: EdgeGraph, mode: str = "dual", cfg: Config | None = None)
     m = graph.edges.count() if cfg.count_live else None
     while _goes_on(rounds, n, cfg):
         began = perf_counter()
-        state = commit(round_full(graph, state, mode, cfg))
-        blocks, singletons = measures.counts(measures.block_sizes(state))
-        if cfg.count == "distinct":
-            blocks = measures.block_count(state, "distinct")
+        state = keep(round_full(graph, state, mode, cfg, first=not rounds), cfg.storage)
+        blocks, singletons = measures.counts(state, cfg.count)
         _record(rounds, blocks, singletons, began, visited=n, live_edges=m)
     return Result(graph, state, rounds)
 
@@ -109,53 +114,64 @@ def meet(graph: EdgeGraph, cfg: Config | None = None) -> Result:
 def skip_singletons(graph: EdgeGraph, mode: str = "dual", cfg: Config | None = None) -> Result:
     """The second variation: a node alone in its block keeps its id and leaves the loop.
 
-    Round k works on ``active`` nodes and on edges whose receiver is active; lone nodes sit
-    in ``frozen`` with their last id, which their neighbours go on reading.  With lag 2 a
-    fresh lone node is visited, not re-hashed, once more.  Without history, and for the
-    broadcast, frozen nodes take a name of their own, so ids of later rounds cannot meet it.
+    A round writes the active nodes' ids once, and beside them the nodes found alone just
+    now; those are appended to the frozen ones, which no later round rewrites.  By default a
+    frozen node's last id is read once more and then no longer: it is in its neighbours' own
+    ids from then on, so it can tell no two of them apart again.  What is left are entries
+    between active nodes; they are rewritten when the active nodes shrank by ``compact``, and
+    once few enough are left, one task runs the remaining rounds.
+
+    With lag 2 a fresh lone node is visited, not re-hashed, once more.  Without history, and
+    for the broadcast, frozen nodes take a name of their own, so ids of later rounds cannot
+    meet it; without history their ids are read in every round.
     """
     cfg = cfg or Config()
-    spark = graph.nodes.sparkSession
+    fold = cfg.fold if cfg.fold != "seen" or cfg.history and cfg.exchange == "shuffle" else False
     named = cfg.exchange == "broadcast" or not cfg.history
+    ends_in_task = fold == "seen" and cfg.finish_rows and cfg.family == "xx128" and cfg.skip_lag == 1 and not cfg.count_live
     n, rounds = graph.nodes.count(), []
-    active = initial(graph.nodes, digests.start(cfg.family))
-    active_n, frozen, frozen_n, waiting = n, active.limit(0), 0, 0
-    fw_edges = graph.edges if mode != "bw" else None
-    bw_edges = graph.edges if mode != "fw" else None
-    kept_at, live = n, None
-    acc = spark.createDataFrame([], f"node {graph.nodes.schema['node'].dataType.simpleString()}, x long, y long") if cfg.fold else None
+    after = active = initial(graph.nodes, digests.start(cfg.family))
+    active_n, frozen, frozen_n, waiting = n, [], 0, 0
+    live, live_n, kept_at = None, None, n  # (node, dir, label, nbr): entries that can still change
+    acc = None
     while _goes_on(rounds, n, cfg):
         began = perf_counter()
-        if cfg.count_live:
-            live = _live_count(graph.edges, active, mode)
-        if active_n < n:
-            pruned_fw = prune_edges(fw_edges, active, "src") if fw_edges is not None else None
-            pruned_bw = prune_edges(bw_edges, active, "dst") if bw_edges is not None else None
-            if active_n <= (1 - cfg.compact) * kept_at:
-                pruned_fw = commit(pruned_fw) if pruned_fw is not None else None
-                pruned_bw = commit(pruned_bw) if pruned_bw is not None else None
-                fw_edges, bw_edges, kept_at = pruned_fw, pruned_bw, active_n
-        else:
-            pruned_fw, pruned_bw = fw_edges, bw_edges
-        found = _skip_entries(pruned_fw, pruned_bw, active, frozen, mode, cfg, active_n)
-        after = commit(signature.digest(found, active, cfg.family, cfg.history, cfg.salt, acc))
-        sizes = measures.block_sizes(after)
-        sizes = commit(sizes)
-        blocks, alone = measures.counts(sizes)
-        _record(rounds, blocks + frozen_n, alone + frozen_n, began, visited=active_n + (waiting if cfg.skip_lag == 2 else 0), live_edges=live, entries=None)
-        waiting = alone
-        if alone:
-            active, fresh = split_singletons(after, sizes)
+        m = _live_count(graph.edges, active, mode) if cfg.count_live else None
+        if active_n == 0:
+            _record(rounds, frozen_n, frozen_n, began, visited=waiting if cfg.skip_lag == 2 else 0, live_edges=m)
+            waiting = 0
+            continue
+        if active_n <= (1 - cfg.compact) * kept_at:
+            heard = after if fold == "seen" else active if fold else None
+            live, seen = observed(_live_entries(graph, live, active, heard, mode), rows=F.count(F.lit(1)))
+            live_n, kept_at = seen["rows"], active_n
+        if ends_in_task and live is not None and live_n + active_n <= cfg.finish_rows:
+            last, more = finish.run(after, active, live, rounds, frozen_n, n, cfg)
+            rounds += more
+            return Result(graph, _union([*frozen, last]), rounds)
+        states = after if fold == "seen" else active if fold else _union([active, *frozen])
+        found = signature.first_entries(graph.edges, digests.start(cfg.family), mode) if not rounds else _skip_entries(graph, live, active, states, mode, cfg, active_n)
+        after = keep(signature.digest(found, active, cfg.family, cfg.history, cfg.salt, acc), cfg.storage)
+        blocks, alone = measures.counts(after)
+        active, all_n, all_alone = after, blocks + frozen_n, alone + frozen_n
+        visited, waiting = active_n + (waiting if cfg.skip_lag == 2 else 0), alone
+        if alone > (0 if cfg.count_live or cfg.skip_lag == 2 else cfg.least_alone) * active_n:
+            active, fresh = split_singletons(after, measures.block_sizes(after), cfg.storage)
             if named:
                 fresh = fresh.select("node", digests.own_name("node", cfg.family).alias("block"))
-            active, fresh = commit(active), commit(fresh)
-            frozen = commit(frozen.unionByName(fresh)) if frozen_n else fresh
+            frozen.append(fresh)
             frozen_n, active_n = frozen_n + alone, active_n - alone
-            if cfg.fold:
-                acc, fw_edges, bw_edges = _folded(acc, fw_edges, bw_edges, fresh, active)
-        else:
-            active = after
-    return Result(graph, active.unionByName(frozen), rounds)
+            if fold is True:
+                acc, live = _folded(acc, _live_entries(graph, live, active, None, mode), fresh)
+        _record(rounds, all_n, all_alone, began, visited=visited, live_edges=m)
+    return Result(graph, _union([*frozen, active]), rounds)
+
+
+def _union(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
 
 
 def _live_count(edges: DataFrame, active: DataFrame, mode: str) -> int:
@@ -170,34 +186,37 @@ def _live_count(edges: DataFrame, active: DataFrame, mode: str) -> int:
     return flagged.where(keep).count()
 
 
-def _skip_entries(fw: DataFrame | None, bw: DataFrame | None, active: DataFrame, frozen: DataFrame, mode: str, cfg: Config, active_n: int) -> DataFrame:
-    if cfg.exchange == "broadcast":
-        parts = []
-        shared = F.broadcast(active) if active_n <= cfg.broadcast_rows else active
-        for edges, mine, theirs, mark in ((fw, "src", "dst", "+"), (bw, "dst", "src", "-")):
-            if edges is None:
-                continue
-            near = shared.select(F.col("node").alias(theirs), F.col("block").alias("known"))
-            own = digests.own_name(theirs, cfg.family)
-            parts.append(edges.join(near, theirs, "left").select(F.col(mine).alias("node"), F.lit(mark).alias("dir"), "label", F.coalesce("known", own).alias("nbr_block")))
-        return (parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])).distinct()
-    everyone = active.unionByName(frozen)
-    return signature.entries(fw if fw is not None else bw, active if cfg.fold else everyone, mode, bw)
+def _live_entries(graph: EdgeGraph, live: DataFrame | None, active: DataFrame, heard: DataFrame | None, mode: str) -> DataFrame:
+    """(node, dir, label, nbr): entries whose receiver is active; ``heard``: the nodes whose id is still of use to others."""
+    if live is None:
+        parts = [prune_edges(graph.edges, active, mine).select(F.col(mine).alias("node"), F.lit(mark).alias("dir"), "label", F.col(theirs).alias("nbr")) for mine, theirs, mark, other in (("src", "dst", "+", "bw"), ("dst", "src", "-", "fw")) if mode != other]
+        live = _union(parts)
+    else:
+        live = live.join(active.select("node"), "node", "left_semi")
+    if heard is not None:
+        live = live.join(heard.select(F.col("node").alias("nbr")), "nbr", "left_semi")
+    return live.select("node", "dir", "label", "nbr")
+
 
+def _skip_entries(graph: EdgeGraph, live: DataFrame | None, active: DataFrame, states: DataFrame, mode: str, cfg: Config, active_n: int) -> DataFrame:
+    if cfg.exchange != "broadcast":
+        if live is None:
+            return signature.raw_entries(graph.edges, states, mode)
+        return live.join(states.select(F.col("node").alias("nbr"), F.col("block").alias("nbr_block")), "nbr").select("node", "dir", "label", "nbr_block")
+    live = _live_entries(graph, live, active, None, mode)
+    shared = F.broadcast(active) if active_n <= cfg.broadcast_rows else active
+    near = shared.select(F.col("node").alias("nbr"), F.col("block").alias("known"))
+    return live.join(near, "nbr", "left").select("node", "dir", "label", F.coalesce("known", digests.own_name("nbr", cfg.family)).alias("nbr_block"))
 
-def _folded(acc: DataFrame, fw: DataFrame | None, bw: DataFrame | None, fresh: DataFrame, active: DataFrame) -> tuple:
-    """Entries from nodes frozen just now never change again: combine them once per receiver and drop those edges.
+
+def _folded(acc: DataFrame | None, live: DataFrame, fresh: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Entries from nodes frozen just now never change again: combine them once per receiver and drop them.
 
     Each such entry is unique to its sender, so no duplicate can cancel out.
     """
-    moved, out = acc, []
-    for edges, mine, theirs, mark in ((fw, "src", "dst", "+"), (bw, "dst", "src", "-")):
-        if edges is None:
-            out.append(None)
-            continue
-        edges = edges.join(active.select(F.col("node").alias(mine)), mine, "left_semi").select("src", "label", "dst")
-        entry = edges.join(fresh.select(F.col("node").alias(theirs), F.col("block").alias("nbr_block")), theirs).select(F.col(mine).alias("node"), F.lit(mark).alias("dir"), "label", "nbr_block")
-        x, y = digests.entry_lanes("dir", "label", "nbr_block")
-        moved = moved.unionByName(entry.select("node", x.alias("x"), y.alias("y")))
-        out.append(commit(edges.join(fresh.select(F.col("node").alias(theirs)), theirs, "left_anti").select("src", "label", "dst")))
-    return commit(moved.groupBy("node").agg(F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y"))), out[0], out[1]
+    entry = live.join(fresh.select(F.col("node").alias("nbr"), F.col("block").alias("nbr_block")), "nbr")
+    x, y = digests.entry_lanes("dir", "label", "nbr_block")
+    moved = entry.select("node", x.alias("x"), y.alias("y"))
+    moved = moved if acc is None else moved.unionByName(acc)
+    left = live.join(fresh.select(F.col("node").alias("nbr")), "nbr", "left_anti").select("node", "dir", "label", "nbr")
+    return commit(moved.groupBy("node").agg(F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y"))), commit(left)

@@ -2,13 +2,14 @@
 
 Each node's own row travels with the entries, so one aggregate by node yields old id and
 combined entries, nodes without edges included, and the state needs no join of its own.
-The duplicate-free step shuffles on the whole entry, so a hub's entries are spread over all
-tasks; the combining step adds up per task before its shuffle.
+Entries are hashed first; the duplicate-free step shuffles (node, two lanes), so a hub's
+entries are spread over all tasks and no label or id text travels; the combining step adds
+up per task before its shuffle.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import digests
@@ -35,8 +36,14 @@ def raw_entries(edges: DataFrame, state: DataFrame, mode: str, bw_edges: DataFra
     return out
 
 
+def first_entries(edges: DataFrame, start: Column, mode: str) -> DataFrame:
+    """Entries of round one, with repeats: every neighbour is in the one start block, so no join is needed."""
+    parts = [edges.select(F.col(mine).alias("node"), F.lit(mark).alias("dir"), "label", start.alias("nbr_block")) for mine, mark, other in (("src", "+", "bw"), ("dst", "-", "fw")) if mode != other]
+    return parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
+
+
 def digest(found: DataFrame, state: DataFrame, family: str = "xx128", history: bool = True, salt: int = 0, folded: DataFrame | None = None) -> DataFrame:
-    """(node, block) of the next round for the nodes of ``state``, from distinct entries.
+    """(node, block) of the next round for the nodes of ``state``, from entries (repeats and other nodes' count nothing).
 
     salt: combine in two steps over this many parts of a node's entries.  folded: (node, x, y),
     lanes combined earlier from entries that no longer change.
@@ -44,17 +51,17 @@ def digest(found: DataFrame, state: DataFrame, family: str = "xx128", history: b
     if family != "xx128":
         return _packed_digest(found, state, family, history)
     x, y = digests.entry_lanes("dir", "label", "nbr_block")
-    lanes = found.select("node", x.alias("x"), y.alias("y"), F.lit(None).cast(state.schema["block"].dataType).alias("own"))
+    lanes, none = found.select("node", x.alias("x"), y.alias("y")).distinct(), F.lit(None).cast("long")
     if salt:
         part = F.pmod(F.col("x"), F.lit(salt))
-        lanes = lanes.groupBy("node", part.alias("part")).agg(F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y")).select("node", "x", "y", F.lit(None).cast(state.schema["block"].dataType).alias("own"))
-    zero = F.lit(0).cast("long")
-    rows = lanes.unionByName(state.select("node", zero.alias("x"), zero.alias("y"), F.col("block").alias("own")))
+        lanes = lanes.groupBy("node", part.alias("part")).agg(F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y")).select("node", "x", "y")
     if folded is not None:
-        rows = rows.unionByName(folded.join(state.select("node"), "node", "left_semi").select("node", "x", "y", F.lit(None).cast(state.schema["block"].dataType).alias("own")))
-    own = F.struct(F.max("own.hi").alias("hi"), F.max("own.lo").alias("lo"))  # one own row per node
-    combined = rows.groupBy("node").agg(F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y"), own.alias("own"))
-    return combined.select("node", digests.from_lanes(F.col("x"), F.col("y"), F.col("own") if history else None).alias("block"))
+        lanes = lanes.unionByName(folded.select("node", "x", "y"))
+    zero = F.lit(0).cast("long")
+    rows = lanes.withColumns({"hi": none, "lo": none}).unionByName(state.select("node", zero.alias("x"), zero.alias("y"), "block.hi", "block.lo"))
+    combined = rows.groupBy("node").agg(F.bit_xor("x").alias("x"), F.bit_xor("y").alias("y"), F.max("hi").alias("hi"), F.max("lo").alias("lo"))
+    own = F.struct("hi", "lo")  # one own row for each node of ``state``, none for others
+    return combined.where("hi is not null").select("node", digests.from_lanes(F.col("x"), F.col("y"), own if history else None).alias("block"))
 
 
 def _packed(found: DataFrame, state: DataFrame) -> DataFrame:

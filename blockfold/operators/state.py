@@ -11,7 +11,8 @@ import atexit
 import tempfile
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark import StorageLevel
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 _LOCAL: list[tempfile.TemporaryDirectory] = []
@@ -38,15 +39,42 @@ def commit(df: DataFrame, partition_by: str | None = None) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def keep(df: DataFrame, storage: str = "written") -> DataFrame:
+    """A round's table, written to the shared folder; with "memory" also held in memory while it is read (what does not fit, on disk)."""
+    if storage not in ("written", "memory"):
+        raise ValueError("storage is 'written' or 'memory'")
+    return commit(df) if storage == "written" else commit(df).persist(StorageLevel.MEMORY_AND_DISK)
+
+
+def observed(df: DataFrame, **measures: Column) -> tuple[DataFrame, dict]:
+    """``df`` written and read back, and aggregates over its rows that are counted while it is written."""
+    watch = Observation()
+    out = commit(df.observe(watch, *(c.alias(k) for k, c in measures.items())))
+    return out, watch.get
+
+
+def discard(df: DataFrame) -> None:
+    """Removes what ``commit`` wrote for ``df``; for tables that nothing reads any more."""
+    root, spark = shared_dir(df.sparkSession), df.sparkSession
+    for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        if folder.rsplit("/", 1)[1].startswith("round-") and folder.split(":", 1)[-1].lstrip("/").startswith(root.split(":", 1)[-1].lstrip("/")):
+            path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def initial(nodes: DataFrame, start: Column) -> DataFrame:
     """All nodes in one block."""
     return nodes.select("node", start.alias("block"))
 
 
-def split_singletons(state: DataFrame, sizes: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(members of larger blocks, nodes alone in theirs).  sizes: (block, size, first): a lone block's first is its member."""
-    alone = sizes.where("size = 1").select(F.col("first").alias("node"))
-    return state.join(alone, "node", "left_anti"), state.join(alone, "node", "left_semi")
+def split_singletons(state: DataFrame, sizes: DataFrame, storage: str = "written") -> tuple[DataFrame, DataFrame]:
+    """(members of larger blocks, nodes alone in theirs).
+
+    sizes: (block, size, first): a lone block's first is its member, so the lone nodes come
+    from the sizes without a join.
+    """
+    fresh = keep(sizes.where("size = 1").select(F.col("first").alias("node"), "block"), storage)
+    return state.join(fresh.select("node"), "node", "left_anti"), fresh
 
 
 def prune_edges(edges: DataFrame, receivers: DataFrame, end: str) -> DataFrame:

@@ -100,7 +100,7 @@ def refreshed(graph: EdgeGraph, added: DataFrame, before: list[DataFrame], mode:
         near = commit(near.distinct())
         fw = whole.edges.join(near.select(F.col("node").alias("src")), "src", "left_semi").select("src", "label", "dst")
         bw = whole.edges.join(near.select(F.col("node").alias("dst")), "dst", "left_semi").select("src", "label", "dst")
-        found = signature.entries(bw, state, "bw") if mode == "bw" else signature.entries(fw, state, mode, bw)
+        found = signature.raw_entries(bw, state, "bw") if mode == "bw" else signature.raw_entries(fw, state, mode, bw)
         again = signature.digest(found, state.join(near, "node", "left_semi"), "xx128", True)
         now = commit(again.unionByName(old.join(near, "node", "left_anti").select("node", "block")))
         changed = commit(now.join(old.withColumnRenamed("block", "was"), "node", "left").where("not (block <=> was)").select("node"))

@@ -66,7 +66,7 @@ def dialogue(spark):
 def test_variants_agree(spark, dialogue):
     full = {m: refine.full_sweep(dialogue, m, Config(count_live=True)) for m in ("fw", "dual")}
     assert full["fw"].rounds[-1]["blocks"] == 9 and full["dual"].rounds[-1]["blocks"] == 42 and full["dual"].rounds[-1]["singletons"] == 22
-    runs = [("dual", refine.skip_singletons(dialogue, "dual", c)) for c in (Config(count_live=True), Config(skip_lag=2), Config(fold=True), Config(exchange="broadcast"), Config(history=False), Config(salt=4))]
+    runs = [("dual", refine.skip_singletons(dialogue, "dual", c)) for c in (Config(count_live=True), Config(skip_lag=2), Config(fold=True), Config(exchange="broadcast"), Config(history=False), Config(finish_rows=0, least_alone=0.0, compact=0.1), Config(fold=False, salt=4, storage="memory"))]
     runs += [("dual", baselines.edge_resident(dialogue, "dual")), ("dual", baselines.stable_block_skip(dialogue, "dual")), ("fw", baselines.map_reduce_single(dialogue, 2)), ("fw", baselines.skew_balanced(dialogue))]
     for mode, r in runs:
         assert [x["blocks"] for x in r.rounds] == [x["blocks"] for x in full[mode].rounds] and partition(r) == partition(full[mode])
@@ -118,3 +118,20 @@ def test_embedding_neighbours_are_exact(spark, tmp_path):
     for sizes in ({}, {"shard_rows": 70, "group_rows": 40}):
         rows = views.embedneighbours(spark, str(tmp_path), **sizes).collect()
         assert len(rows) == 299 * 5 and {(r.src, r.dst) for r in rows} == want
+
+
+def test_rounds_in_one_task_equal_the_distributed_ones(spark, dialogue):
+    full = refine.full_sweep(dialogue, "dual", Config(max_rounds=6))
+    r = refine.skip_singletons(dialogue, "dual", Config(least_alone=0.0, compact=0.05, max_rounds=6))
+    assert [(x["blocks"], x["singletons"]) for x in r.rounds] == [(x["blocks"], x["singletons"]) for x in full.rounds] and partition(r) == partition(full)
+    assert [x["visited"] for x in r.rounds][:4] == [90, 90, 86, 79]
+
+
+def test_early_end_storage_and_counts(spark):
+    g = toy(spark, [("a", "p", "b"), ("b", "p", "c")])
+    for run in (refine.full_sweep, refine.skip_singletons):
+        assert len(run(g, "dual", Config(stop_discrete=True)).rounds) == 1 and len(run(g, "dual").rounds) == 2
+    assert partition(refine.full_sweep(g, "fw", Config(storage="memory"))) == partition(refine.full_sweep(g, "fw"))
+    assert [r["singletons"] for r in refine.full_sweep(g, "fw", Config(count="distinct")).rounds] == [None] * 3
+    with pytest.raises(ValueError):
+        refine.full_sweep(g, "fw", Config(storage="disk"))
