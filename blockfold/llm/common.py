@@ -67,6 +67,14 @@ def widened(df: DataFrame, more: str) -> T.StructType:
     return T.StructType([*df.schema.fields, *T.StructType.fromDDL(more).fields])
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """``name``, with underscores behind it until no column of ``df`` is called so (case does not matter)."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def fold_of(column, parts: int):
     """crc32 of the id as text, modulo ``parts`` (null ids fall in no fold)."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % parts

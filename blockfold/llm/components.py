@@ -12,8 +12,10 @@ def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(id, component): for every id in a link, the smallest id it can reach.
 
     Each round takes the smallest label among neighbours (added up per task before the
-    shuffle, so a hub is no hot spot) and then the label of that label, which halves the
-    way left; rounds are cut by written tables.
+    shuffle) and then the label of that label, which halves the way left; rounds are cut by
+    written tables.  A hub's edges and a large component's members share a join key; both
+    joins have written tables as their sides and an exchange behind them, so adaptive
+    execution splits such a key over tasks.
     """
     both = links.select(F.col(a).alias("x"), F.col(b).alias("y")).where("x <> y")
     edges = materialise(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct())

@@ -13,6 +13,7 @@ table is read once per block; hits of all blocks are added up per document.
 Words: A-Z lower-cased, then runs of ``[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]``.  Null and empty
 texts have no words and no hits; null or empty items are never found; repeated items count
 each by its own id.  Empty tables give no rows (documents) or no hits (items).
+``decontaminate`` keeps all columns of its input, whatever they are called.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table, text_slices, texts
+from .common import table, text_slices, texts, unused
 
 WINDOW = 13
 BLOCK_WORDS = 400_000
@@ -180,8 +181,7 @@ def find(
 ) -> DataFrame:
     """(doc_id, n_words, spans, item_ids): hit spans of words and the items found, one row per document row."""
     narrow = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
-    found = _scanned(narrow, benchmark.select(F.col(item_id).alias("i"), F.col(item_text).alias("t")), window, block_words)
-    return found.select("doc_id", "n_words", "spans", "item_ids")
+    return _scanned(narrow, benchmark.select(F.col(item_id).alias("i"), F.col(item_text).alias("t")), "text", ("n_words", "spans", "item_ids"), window, block_words).drop("text")
 
 
 def decontaminate(
@@ -198,12 +198,13 @@ def decontaminate(
     """``docs`` without documents whose hit words reach ``most_coverage`` (a ratio) of all; in the others,
     spans of ``most_span`` words or more are cut out of the text (None: texts stay as they are)."""
     up, down = most_coverage
-    found = _scanned(docs.withColumnRenamed(text, "text"), benchmark.select(F.col(item_id).alias("i"), F.col(item_text).alias("t")), window, block_words)
-    hit = F.aggregate("spans", F.lit(0).cast("long"), lambda acc, s: acc + s["b"] - s["a"])
-    kept = found.where(~((hit > 0) & (hit * down >= F.col("n_words") * up)))
+    names = n_words, spans, _ = tuple(unused(docs, c) for c in ("n_words", "spans", "item_ids"))
+    found = _scanned(docs, benchmark.select(F.col(item_id).alias("i"), F.col(item_text).alias("t")), text, names, window, block_words)
+    hit = F.aggregate(spans, F.lit(0).cast("long"), lambda acc, s: acc + s["b"] - s["a"])
+    kept = found.where(~((hit > 0) & (hit * down >= F.col(n_words) * up)))
     if most_span is not None:
-        kept = _cut(kept, most_span)
-    return kept.drop("n_words", "spans", "item_ids").withColumnRenamed("text", text)
+        kept = _cut(kept, text, spans, most_span)
+    return kept.drop(*names)
 
 
 def without_spans(text: str, spans: list[tuple[int, int]]) -> str:
@@ -217,26 +218,28 @@ def without_spans(text: str, spans: list[tuple[int, int]]) -> str:
     return b"".join([*out, raw[last:]]).decode("utf-8", "surrogatepass")
 
 
-def _cut(found: DataFrame, most_span: int) -> DataFrame:
+def _cut(found: DataFrame, text: str, spans: str, most_span: int) -> DataFrame:
     def run(batches):
         for batch in batches:
-            own = [without_spans(t, [(s["a"], s["b"]) for s in spans if s["b"] - s["a"] >= most_span]) if t is not None and spans else t for t, spans in zip(batch.column("text").to_pylist(), batch.column("spans").to_pylist(), strict=True)]
-            yield batch.set_column(batch.schema.get_field_index("text"), batch.schema.field("text"), pa.array(own, batch.schema.field("text").type))
+            own = [without_spans(t, [(s["a"], s["b"]) for s in hits if s["b"] - s["a"] >= most_span]) if t is not None and hits else t for t, hits in zip(batch.column(text).to_pylist(), batch.column(spans).to_pylist(), strict=True)]
+            yield batch.set_column(batch.schema.get_field_index(text), batch.schema.field(text), pa.array(own, batch.schema.field(text).type))
 
     return found.mapInArrow(run, found.schema)
 
 
+#: The automata of this Python worker: one at most, since a worker runs one block of one query at a time.
 _AUTOMATA: dict[str, ItemAutomaton] = {}
 _SPANS = pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))
 
 
-def _scanned(docs: DataFrame, items: DataFrame, window: int, block_words: int) -> DataFrame:
-    """``docs`` with n_words, spans and item_ids.  Blocks of items follow each other in one stage: no shuffle."""
+def _scanned(docs: DataFrame, items: DataFrame, text: str, names: tuple[str, str, str], window: int, block_words: int) -> DataFrame:
+    """``docs`` with numbers of words, spans and item ids under ``names``.  Blocks of items follow each other in one stage: no shuffle."""
     spark = docs.sparkSession
     rows = items.select(F.col("i").cast("string").alias("i"), "t").toLocalIterator(prefetchPartitions=True)
-    out = docs.withColumns({"n_words": F.lit(0).cast("long"), "spans": F.array().cast("array<struct<a:long,b:long>>"), "item_ids": F.array().cast("array<string>")})
+    start = (F.lit(0).cast("long"), F.array().cast("array<struct<a:long,b:long>>"), F.array().cast("array<string>"))
+    out = docs.withColumns(dict(zip(names, start, strict=True)))
     for block in item_blocks(((r.i, r.t) for r in rows), block_words):
-        out = _scanned_for(out, spark.sparkContext.broadcast((block, window)))
+        out = _scanned_for(out, spark.sparkContext.broadcast((block, window)), text, names)
     return out
 
 
@@ -250,18 +253,19 @@ def united(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def _scanned_for(docs: DataFrame, shared) -> DataFrame:
+def _scanned_for(docs: DataFrame, shared, text: str, names: tuple[str, str, str]) -> DataFrame:
     key = uuid.uuid4().hex
 
     def run(batches):
-        if key not in _AUTOMATA:  # one for each Python worker and block
+        if key not in _AUTOMATA:
+            _AUTOMATA.clear()
             _AUTOMATA[key] = ItemAutomaton(*shared.value)
         automaton = _AUTOMATA[key]
         for batch in batches:
-            for a, b in text_slices(batch, "text"):
+            for a, b in text_slices(batch, text):
                 part = batch.slice(a, b - a)
                 counts, spans, items = [], [], []
-                for t, before, known in zip(texts(batch, "text", a, b), part.column("spans").to_pylist(), part.column("item_ids").to_pylist(), strict=True):
+                for t, before, known in zip(texts(batch, text, a, b), part.column(names[1]).to_pylist(), part.column(names[2]).to_pylist(), strict=True):
                     words = words_of(t)
                     own, found = automaton.hits(words)
                     if before:
@@ -269,7 +273,7 @@ def _scanned_for(docs: DataFrame, shared) -> DataFrame:
                     counts.append(len(words))
                     spans.append([{"a": x, "b": y} for x, y in own])
                     items.append(sorted({*found, *known}))
-                new = {"n_words": pa.array(counts, pa.int64()), "spans": pa.array(spans, _SPANS), "item_ids": pa.array(items, pa.list_(pa.string()))}
+                new = dict(zip(names, (pa.array(counts, pa.int64()), pa.array(spans, _SPANS), pa.array(items, pa.list_(pa.string()))), strict=True))
                 yield pa.RecordBatch.from_arrays([new.get(f.name, c) for f, c in zip(part.schema, part.columns, strict=True)], names=part.schema.names)
 
     return docs.mapInArrow(run, docs.schema)

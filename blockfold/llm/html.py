@@ -4,35 +4,40 @@ Pages are ordered by host, URL path and id.  Each page is compared with the neig
 its host whose path shares the longer prefix (the one before it on a tie).  Both pages'
 text blocks are aligned by a longest common subsequence; blocks in it are shared.
 
-Where the markup says what a block is, it decides: blocks inside ``article`` or ``main``
-stay, also if shared (articles quote each other); menus, headers, footers, sidebars,
-notices, adverts, forms and reader comments go, also if not shared (menus rotate).  Blocks
-that the markup leaves open stay only on pages without an article, and only if not shared.
-``differenced`` alone, without the markup, is there for pages that have none of it.
-
-One shuffle by range brings neighbours together, so a host of any size is spread over
-tasks; a task holds three pages at a time.  Each task's first and last page, whose neighbours
-lie in the tasks around it, are written with their blocks and finished in a second step, two
-rows a task, so no result depends on where the order is cut.
+The alignment is asked first: a shared block goes, unless it is part of an ``article`` or
+``main`` (articles quote each other).  Of the blocks that are not shared, the markup decides
+where it says what they are: those inside ``article`` or ``main`` stay; menus, headers,
+footers, sidebars, notices, adverts, forms and reader comments go (menus rotate).  Blocks
+that it leaves open stay only on pages without an article.  ``differenced`` alone, without
+the markup, is there for pages that have none of it.
+
+One narrow pass finds ranges of about ``range_rows`` pages in that order and each range's
+first and last key; a range also gets the last page of the one before it and the first of
+the one behind it.  One shuffle by range then brings all neighbours together: a host of any
+size is spread over tasks, nothing is written, a task holds three pages at a time, and no
+result depends on where the order is cut.
 
 Null and empty html gives an empty text; pages cut off inside a tag lose that tag only.
 Null URLs form a host of their own.  Repeated rows and equal URLs are neighbours in order of
-their ids.  Empty tables give no rows.
+their ids, then of a hash of their html.  Empty tables give no rows.
 """
 
 from __future__ import annotations
 
 import html as entities
+import json
+import math
 import re
 
 import pyarrow as pa
-from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, small_batches, table
+from .common import table
 
 MAIN, OPEN, AWAY = "main", "open", "away"
+#: Ranges at most: their first and last keys travel with the plan.  Beyond it, ranges hold more pages.
+MOST_RANGES = 16_384
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<(?:[!?])[^>]*(?:>|\Z)|<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^'">]|"[^"]*"|'[^']*')*+)(?:>|\Z|["'][^>]*(?:>|\Z))""", re.DOTALL)
 # What the elements of HTML are for.
 _SKIPPED = frozenset("script style noscript template svg math iframe object canvas audio video select textarea button head title datalist".split())
@@ -150,10 +155,15 @@ def differenced(own: list[str], other: list[str]) -> list[str]:
     return [x for i, x in enumerate(own) if i not in gone]
 
 
+def decided(own: list[tuple[str, str]], gone: set[int]) -> tuple[list[int], int]:
+    """(indices of the blocks that stay, how many the alignment removed): see the module's text for the order of the rules."""
+    out = {i for i in gone if own[i][1] != MAIN}
+    has_article = any(z == MAIN for _, z in own)
+    return [i for i, (_, z) in enumerate(own) if i not in out and (z == MAIN or z == OPEN and not has_article)], len(out)
+
+
 def main_text(own: list[tuple[str, str]], gone: set[int]) -> str:
-    """Article blocks if the page marks any; else the blocks left open that are not shared."""
-    article = [t for t, z in own if z == MAIN]
-    return "\n".join(article if article else [t for i, (t, z) in enumerate(own) if z == OPEN and i not in gone])
+    return "\n".join(own[i][0] for i in decided(own, gone)[0])
 
 
 def _prefix(a: str, b: str) -> int:
@@ -165,85 +175,77 @@ def _prefix(a: str, b: str) -> int:
     return n
 
 
-def extract(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
-    """(page_id, url, text, n_chars, n_blocks, n_shared, partner_id), one row per page row."""
-    narrow = pages.select(F.col(page_id).cast("long").alias("page_id"), F.col(url).alias("url"), F.col(html).alias("html"))
+def _key() -> Column:
+    return F.struct("host", "path", "page_id")
+
+
+def _ranges(keys: DataFrame, range_rows: int) -> list[tuple]:
+    """(first key, last key) of disjoint ranges in order, from the keys alone: one row per range reaches the driver."""
+    n = min(MOST_RANGES, max(1, math.ceil(keys.count() / range_rows)))
+    per = keys.repartitionByRange(n, "host", "path", "page_id").groupBy(F.spark_partition_id()).agg(F.min(_key()).alias("low"), F.max(_key()).alias("high"))
+    none_first = lambda key: (key[0], key[1], key[2] is not None, key[2] or 0)
+    return sorted(((tuple(r.low), tuple(r.high)) for r in per.collect()), key=lambda x: none_first(x[0]))
+
+
+def _dealt(pages: DataFrame, ranges: list[tuple]) -> DataFrame:
+    """Pages with their range ``p``; a range's first and last page also go, as guests, to the ranges beside it."""
+    kind = "struct<host: string, path: string, page_id: bigint>"
+    given = lambda value, type_: F.from_json(F.lit(json.dumps(value)), type_)  # noqa: E731  (a constant of the plan)
+    as_json = lambda key: dict(zip(("host", "path", "page_id"), key, strict=True))
+    lows, highs = [as_json(low) for low, _ in ranges], [as_json(high) for _, high in ranges]
+    # Two steps of about the square root of all ranges each.
+    step = max(1, math.isqrt(len(ranges)))
+    reached = lambda keys: F.size(F.filter(keys, lambda low: low <= F.col("key")))
+    placed = pages.withColumn("key", _key()).withColumn("top", reached(given(lows[::step], f"array<{kind}>")))
+    inner = F.element_at(given([lows[i : i + step] for i in range(0, len(lows), step)], f"array<array<{kind}>>"), F.col("top"))
+    placed = placed.withColumn("p", ((F.col("top") - 1) * step + reached(inner) - 1).cast("int"))
+    home = F.struct(F.col("p").alias("p"), F.lit(False).alias("guest"))
+    visit = lambda bounds, to, last: F.when((F.col("p") != last) & F.element_at(given(bounds, f"array<{kind}>"), F.col("p") + 1).eqNullSafe(F.col("key")), F.struct((F.col("p") + to).alias("p"), F.lit(True).alias("guest")))
+    places = F.filter(F.array(home, visit(highs, 1, len(ranges) - 1), visit(lows, -1, 0)), lambda x: x.isNotNull())
+    return placed.withColumn("to", F.explode(places)).select("page_id", "url", "html", "host", "path", "to.p", "to.guest")
+
+
+def extract(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html", range_rows: int = 500) -> DataFrame:
+    """(page_id, url, text, n_chars, n_blocks, n_shared, n_aligned_away, partner_id), one row per page row."""
     host = F.coalesce(F.regexp_extract("url", r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//([^/?#]*)", 1), F.lit(""))
     path = F.coalesce(F.regexp_extract("url", r"^(?:(?:[A-Za-z][A-Za-z0-9+.-]*:)?//[^/?#]*)?([^?#]*)", 1), F.lit(""))
-    keyed = narrow.withColumn("host", F.lower(host)).withColumn("path", path)
-    names = ["page_id", "url", "text", "n_chars", "n_blocks", "n_shared", "partner_id"]
-    schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64()), ("n_blocks", pa.int64()), ("n_shared", pa.int64()), ("partner_id", pa.int64())])
+    named = lambda *more: pages.select(F.col(page_id).cast("long").alias("page_id"), F.col(url).alias("url"), *more).withColumn("host", F.lower(host)).withColumn("path", path)
+    ranges = _ranges(named().select("host", "path", "page_id"), range_rows)
+    schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), *((c, pa.int64()) for c in ("n_chars", "n_blocks", "n_shared", "n_aligned_away", "partner_id"))])
 
     def result(before, page, after):
-        near = [p for p in (before, after) if p and p[2] == page[2]]
-        partner = max(near, key=lambda p: _prefix(p[3], page[3]), default=None)  # the first of equals: the one before
-        gone = shared([t for t, _ in page[4]], [t for t, _ in partner[4]]) if partner else set()
-        text = main_text(page[4], gone)
-        return page[0], page[1], text, len(text), len(page[4]), len(gone), partner[0] if partner else None
+        near = [p for p in (before, after) if p and p[2:4] == page[2:4]]  # of the same range and host
+        partner = max(near, key=lambda p: _prefix(p[4], page[4]), default=None)  # the first of equals: the one before
+        gone = shared([t for t, _ in page[6]], [t for t, _ in partner[6]]) if partner else set()
+        stays, away = decided(page[6], gone)
+        text = "\n".join(page[6][i][0] for i in stays)
+        return dict(zip(schema.names, (page[0], page[1], text, len(text), len(page[6]), len(gone), away, partner[0] if partner else None), strict=True))
 
     def run(batches):
-        task = TaskContext.get().partitionId()
-
         def rows():
             for batch in batches:
                 for at in range(0, batch.num_rows, 64):
                     for r in batch.slice(at, 64).to_pylist():
-                        yield r["page_id"], r["url"], r["host"], r["path"], blocks(r["html"])
-
-        def left_open(page, inner, place):
-            """A page at the task's edge, with its neighbour inside the task if it has one there."""
-            ends = [[{"page_id": p[0], "url": p[1], "host": p[2], "path": p[3], "texts": [t for t, _ in p[4]], "zones": [z for _, z in p[4]]}] if p else [] for p in (page, inner)]
-            return dict.fromkeys(names) | {"task": task, "place": place, "page": ends[0], "inner": ends[1]}
+                        yield r["page_id"], r["url"], r["p"], r["host"], r["path"], r["guest"], blocks(r["html"])
+            yield None
 
         out, before, page = [], None, None
         for after in rows():
-            if page:
-                out.append(dict(zip(names, result(before, page, after), strict=True)) if before else left_open(page, after, 0))
+            if page and not page[5]:
+                out.append(result(before, page, after))
                 if len(out) == 256:
-                    yield pa.RecordBatch.from_pylist(out, schema=first_schema)
+                    yield pa.RecordBatch.from_pylist(out, schema=schema)
                     out = []
             before, page = page, after
-        if page:
-            out.append(left_open(page, before, 1))
-            yield pa.RecordBatch.from_pylist(out, schema=first_schema)
+        yield pa.RecordBatch.from_pylist(out, schema=schema)
 
-    def finish(batches):
-        def ends():
-            for batch in batches:
-                for r in batch.to_pylist():
-                    page, inner = ((e["page_id"], e["url"], e["host"], e["path"], list(zip(e["texts"], e["zones"], strict=True))) if e else None for e in ((r[c] or [None])[0] for c in ("page", "inner")))
-                    yield r["place"], page, inner
-
-        # Place 0: the page before it is the last one of the task before.  Place 1: the page after it
-        # is the first one of the next task; without an inner neighbour it is its task's only page.
-        last, held = None, None
-
-        def closed(after):
-            before, page, inner = held
-            return dict(zip(names, result(inner or before, page, after), strict=True))
-
-        for place, page, inner in ends():
-            if held and (place == 0 or inner is None):
-                yield pa.RecordBatch.from_pylist([closed(page)], schema=schema)
-                held = None
-            if place == 0:
-                yield pa.RecordBatch.from_pylist([dict(zip(names, result(last, page, inner), strict=True))], schema=schema)
-            else:
-                held = (last, page, inner)
-                last = page
-        if held:
-            yield pa.RecordBatch.from_pylist([closed(None)], schema=schema)
-
-    near = keyed.repartitionByRange("host", "path", "page_id").sortWithinPartitions("host", "path", "page_id")
-    end = "array<struct<page_id: long, url: string, host: string, path: string, texts: array<string>, zones: array<string>>>"
-    wide = pa.list_(pa.struct([("page_id", pa.int64()), ("url", pa.string()), ("host", pa.string()), ("path", pa.string()), ("texts", pa.list_(pa.string())), ("zones", pa.list_(pa.string()))]))
-    first_schema = pa.schema([*schema, ("task", pa.int64()), ("place", pa.int64()), ("page", wide), ("inner", wide)])
-    plain = "page_id long, url string, text string, n_chars long, n_blocks long, n_shared long, partner_id long"
-    first = materialise(near.mapInArrow(run, f"{plain}, task long, place long, page {end}, inner {end}"))
-    edges = first.where("task is not null").select("task", "place", "page", "inner").repartition(1).sortWithinPartitions("task", "place")
-    with small_batches(pages.sparkSession, 64):
-        finished = materialise(edges.mapInArrow(finish, plain))
-    return first.where("task is null").select(*names).unionByName(finished)
+    if not ranges:
+        return pages.sparkSession.createDataFrame([], _COLUMNS)
+    near = _dealt(named(F.col(html).alias("html")), ranges).withColumn("h", F.xxhash64("html"))
+    return near.repartition("p").sortWithinPartitions("p", "host", "path", "page_id", "h").drop("h").mapInArrow(run, _COLUMNS)
+
+
+_COLUMNS = "page_id long, url string, text string, n_chars long, n_blocks long, n_shared long, n_aligned_away long, partner_id long"
 
 
 def op10_nearest_url_differencing(spark, sf_dir):

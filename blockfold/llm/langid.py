@@ -3,9 +3,11 @@
 A text's letters (lower-cased; every other run is one blank) give bigrams and trigrams,
 hashed to ``dims`` cells.  Cell weights are log-damped counts times inverse document
 frequency, scaled to unit length.  Each language has several centroids, found by spherical
-k-means; a text takes the language of the centroid with the largest cosine.  A text whose
-best cosine falls below ``reject_share`` of the smallest one met in training, or which has
-no letter, is rejected.
+k-means; a text takes the language of the centroid with the largest cosine.  It is rejected
+if that cosine falls below the language's bound, or if it has no letter.  The bound is
+``reject_share`` of the ``reject_quantile`` of the cosines that the language's own fitting
+texts of ``SHORT`` n-grams or more reach; for shorter texts it falls with the square root of
+their n-grams, as the cosine of a short text does.
 
 Document frequencies cover every training document.  The centroids are fitted on at most
 ``fit_rows`` documents per language (the lowest 64-bit hashes of id and text, so that the rule
@@ -15,7 +17,8 @@ and the narrow rows that may be among the lowest.
 
 Null texts, empty texts and texts without a letter get ``und``, score 0, rejected.  Rows
 without language teach nothing.  With no training row every text is ``und``.  Ties between
-languages go to the first in alphabetical order.
+languages go to the first in alphabetical order.  Columns of the input that are called
+lang_pred, score or rejected are replaced by ``predict`` and kept by ``keep_known``.
 """
 
 from __future__ import annotations
@@ -29,12 +32,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import fold_of, materialise, table, text_slices, texts, widened
+from .common import fold_of, materialise, table, text_slices, texts, unused, widened
 
 DIMS = 4096
 FIT_ROWS = 400
 CENTROIDS = 3
 MAX_LANGUAGES = 1000
+SHORT = 64
 _LETTER = regex.compile(r"\p{L}")
 _BUCKET_BITS = 12
 
@@ -98,8 +102,8 @@ def _chunks(batch: pa.RecordBatch):
             yield s, min(b, s + 512)
 
 
-def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str = "doc_id", dims: int = DIMS, fit_rows: int = FIT_ROWS, centroids: int = CENTROIDS, reject_share: float = 0.2) -> dict:
-    """The model: languages, their centroids with inverse document frequencies folded in apart, and the rejection bound."""
+def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str = "doc_id", dims: int = DIMS, fit_rows: int = FIT_ROWS, centroids: int = CENTROIDS, reject_share: float = 0.6, reject_quantile: float = 0.01) -> dict:
+    """The model: languages, their centroids with inverse document frequencies folded in apart, and each language's rejection bound."""
     rows = train.select(F.col(lang).cast("string").alias("lang"), F.col(text).alias("text"), F.xxhash64(F.col(doc_id).cast("string"), F.col(text)).alias("h")).where(F.col("lang").isNotNull() & F.col("text").isNotNull())
     # The fit_rows-th lowest hash of each language lies in the bucket where the counts pass fit_rows; only rows up to it are sorted.
     bucket = F.shiftright("h", 64 - _BUCKET_BITS)
@@ -111,7 +115,7 @@ def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str =
         if r.lang not in last or last[r.lang][1] < fit_rows:
             last[r.lang] = [r.b, last.get(r.lang, [0, 0])[1] + r["count"]]
     if not last:
-        return {"languages": [], "centres": np.zeros((0, dims)), "owner": np.zeros(0, int), "idf": np.ones(dims), "least": 0.0}
+        return {"languages": [], "centres": np.zeros((0, dims)), "owner": np.zeros(0, int), "idf": np.ones(dims), "least": np.zeros(0)}
     ends = train.sparkSession.createDataFrame([(k, v[0]) for k, v in last.items()], "lang string, b long")
     low = rows.select("lang", "h").join(F.broadcast(ends), "lang").where(bucket <= F.col("b"))
     place = F.row_number().over(W.partitionBy("lang").orderBy("h"))
@@ -141,50 +145,60 @@ def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str =
         if len(sample[r.lang]) < fit_rows:
             sample[r.lang].append(np.frombuffer(r.tf, "<u2"))
     languages = [k for k, v in sample.items() if v]
-    centres, owner, least = [], [], 1.0
-    for i, name in enumerate(languages):
-        v = unit_vectors(np.stack(sample[name]).astype(float), idf)
-        v = v[np.linalg.norm(v, axis=1) > 0]
-        if not len(v):
+    return centroids_of({k: np.stack(sample[k]) for k in languages}, idf, centroids, reject_share, reject_quantile)
+
+
+def centroids_of(sample: dict[str, np.ndarray], idf: np.ndarray, centroids: int = CENTROIDS, reject_share: float = 0.6, reject_quantile: float = 0.01) -> dict:
+    """The model from each language's (texts, cells) counts."""
+    centres, owner, least = [], [], np.zeros(len(sample))
+    for i, counts in enumerate(sample.values()):
+        counts = counts[counts.any(axis=1)].astype(float)
+        if not len(counts):
             continue
+        v = unit_vectors(counts, idf)
         own = spherical_centroids(v, centroids)
-        least = min(least, float((v @ own.T).max(axis=1).min()))
+        cos, grams = (v @ own.T).max(axis=1), counts.sum(axis=1)
+        # A short text's cosine is set beside the longer ones' by the same square root.
+        least[i] = reject_share * np.quantile(cos / np.sqrt(np.minimum(grams, SHORT) / SHORT), reject_quantile)
         centres.append(own)
         owner += [i] * len(own)
-    stacked = np.concatenate(centres) if centres else np.zeros((0, dims))
-    return {"languages": languages, "centres": stacked, "owner": np.array(owner, int), "idf": idf, "least": least * reject_share}
-
-
-def predict(docs: DataFrame, model: dict, text: str = "text") -> DataFrame:
-    """``docs`` (narrow them first) with lang_pred, score (the best cosine) and rejected."""
+    stacked = np.concatenate(centres) if centres else np.zeros((0, len(idf)))
+    return {"languages": list(sample), "centres": stacked, "owner": np.array(owner, int), "idf": idf, "least": least}
+
+
+def nearest(model: dict, batch_texts: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """Per text its language, the best cosine, and whether it is rejected."""
+    has = np.array([_LETTER.search(t) is not None for t in batch_texts], bool)
+    best, score, least = np.zeros(len(has), int), np.zeros(len(has)), np.zeros(len(has))
+    if len(model["centres"]) and has.any():
+        counts = gram_counts(batch_texts, model["centres"].shape[1])
+        cos = unit_vectors(counts, model["idf"]) @ model["centres"].T
+        at = cos.argmax(axis=1)
+        best, score = model["owner"][at], np.clip(cos[np.arange(len(has)), at], 0, 1)
+        least = model["least"][best] * np.sqrt(np.minimum(counts.sum(axis=1), SHORT) / SHORT)
+    known = has & bool(len(model["centres"]))
+    return [model["languages"][i] if k else "und" for i, k in zip(best, known, strict=True)], np.where(known, score, 0.0), ~known | (score < least)
+
+
+def predict(docs: DataFrame, model: dict, text: str = "text", names: tuple[str, str, str] = ("lang_pred", "score", "rejected")) -> DataFrame:
+    """``docs`` (narrow them first) with the predicted language, the best cosine and the rejection, under ``names``."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    names = [*docs.columns, "lang_pred", "score", "rejected"]
+    docs = docs.drop(*(c for c in docs.columns if c.lower() in names))
+    columns = [*docs.columns, *names]
 
     def run(batches):
-        m = shared.value
         for batch in batches:
             for a, b in _chunks(batch):
-                own = texts(batch, text, a, b)
-                has = np.array([_LETTER.search(t) is not None for t in own])
-                best, score = np.zeros(len(own), int), np.zeros(len(own))
-                if len(m["centres"]) and has.any():
-                    cos = unit_vectors(gram_counts(own, m["centres"].shape[1]), m["idf"]) @ m["centres"].T
-                    at = cos.argmax(axis=1)
-                    best, score = m["owner"][at], np.clip(cos[np.arange(len(own)), at], 0, 1)
-                known = has & bool(len(m["centres"]))
-                lang = [m["languages"][i] if k else "und" for i, k in zip(best, known, strict=True)]
-                score = np.where(known, score, 0.0)
-                part = batch.slice(a, b - a)
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(~known | (score < m["least"]), pa.bool_())], names=names)
-
-    return docs.mapInArrow(run, widened(docs, "lang_pred string, score double, rejected boolean"))
+                lang, score, rejected = nearest(shared.value, texts(batch, text, a, b))
+                yield pa.RecordBatch.from_arrays([*batch.slice(a, b - a).columns, pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(rejected, pa.bool_())], names=columns)
+
+    return docs.mapInArrow(run, widened(docs, "{} string, {} double, {} boolean".format(*names)))
 
 
 def keep_known(docs: DataFrame, model: dict, text: str = "text") -> DataFrame:
     """``docs`` without the texts that the model rejects; columns stay as they are."""
-    marks = {"lang_pred": "lang_pred__", "score": "score__", "rejected": "rejected__"}
-    own = predict(docs.withColumnsRenamed(marks), model, text)
-    return own.where("not rejected").drop(*marks).withColumnsRenamed({v: k for k, v in marks.items()})
+    names = tuple(unused(docs, c) for c in ("lang_pred", "score", "rejected"))
+    return predict(docs, model, text, names).where(f"not `{names[2]}`").drop(*names)
 
 
 def learned_from(docs: DataFrame) -> DataFrame:

@@ -309,7 +309,7 @@ def logs_of(asked: DataFrame, grams: DataFrame, depth: int, shallow) -> DataFram
 
 
 def most_frequent(grams: DataFrame, most: int) -> DataFrame:
-    """At most ``most`` of the strings, by steps of frequency, so no sort is needed."""
+    """At most ``most`` of the strings or words, by steps of frequency, so no sort is needed and no task holds them all."""
     step = F.floor(F.log2("n") * 8)
     low, held = None, 0
     for r in grams.groupBy(step.alias("step")).count().orderBy(F.col("step").desc()).collect():  # a few hundred rows
@@ -329,7 +329,7 @@ def score(docs: DataFrame, counts: DataFrame, doc_id: str = "doc_id", text: str
     words = counts.where(F.col("kind") == _WORD).select("key", "n")
     total = words.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count("*").alias("v")).first()
     scale = float(np.log10(total.n + total.v + 1))
-    top = words.orderBy(F.col("n").desc(), "key").limit(FREQUENT).toArrow()
+    top = most_frequent(words, FREQUENT).toArrow()
     order = np.argsort(keys := top["key"].to_numpy().astype(np.int64)) if top.num_rows else np.zeros(0, int)
     keys = keys[order] if top.num_rows else np.zeros(0, np.int64)
     logs = np.log10(top["n"].to_numpy()[order] + 1.0) if top.num_rows else np.zeros(0)

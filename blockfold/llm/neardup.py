@@ -43,7 +43,7 @@ REGISTERS = BANDS * ROWS
 MARGIN = 0.12
 SALT_ROWS = 512
 SLICE = 1 << 18  # bytes of text hashed at a time
-SIEVE_BITS = 1 << 24
+SIEVE_BITS = 1 << 28  # 32 MB, for 8 million ids and more
 SIGNATURE = 1 << 12
 BLOCK, TILE = 1024, 256  # members of a part of a bucket; members compared at a time
 _rng = np.random.default_rng(20240229)
@@ -132,27 +132,38 @@ def _likely(pairs: DataFrame, reps: DataFrame, least: float) -> DataFrame:
     return fits.select("hub", "member", "n_h", "n_m", "s_h", "s_m").mapInArrow(run, "hub long, member long")
 
 
-def _sieve(ids: DataFrame) -> np.ndarray:
-    """A bit for each slot that some id hashes to: at most SIEVE_BITS / 8 bytes, whatever the input."""
-    slot = F.pmod(F.xxhash64("id"), F.lit(SIEVE_BITS))
+def _sieve(ids: DataFrame, slots: int) -> np.ndarray:
+    """A bit for each slot that some id hashes to."""
+    slot = F.pmod(F.xxhash64("id"), F.lit(slots))
     words = ids.select(slot.alias("slot")).groupBy(F.shiftright("slot", 6).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(slot & 63 as int))")).alias("v"))
-    out = np.zeros(SIEVE_BITS // 64, np.int64)
+    out = np.zeros(slots // 64, np.int64)
     for batch in words.toLocalIterator():
         out[batch.w] = batch.v
     return out
 
 
 def _sets_of(ids: DataFrame, docs: DataFrame, words: int) -> DataFrame:
-    """(id, own): sorted shingle hashes of the documents in ``ids``, and of some others."""
-    shared = docs.sparkSession.sparkContext.broadcast(_sieve(ids).view(np.uint64))
+    """(id, own): sorted shingle hashes of the documents in ``ids``, and of a few others.
+
+    Texts of other documents are turned away by a bitmap of the wanted ids, of 16 bits for each and
+    ``SIEVE_BITS`` at most; where more ids are wanted than that can tell apart, by a semi-join.
+    """
+    named = docs.where("id is not null")
+    wanted = ids.select("id").distinct()
+    slots = max(1 << 12, 1 << (16 * wanted.count()).bit_length())
+    if slots <= SIEVE_BITS:
+        shared = docs.sparkSession.sparkContext.broadcast(_sieve(wanted, slots).view(np.uint64))
+        named = named.withColumn("slot", F.pmod(F.xxhash64("id"), F.lit(slots)))
+    else:
+        shared, named = None, named.join(wanted, "id", "left_semi")
 
     def run(batches):
-        for batch in _sifted(batches, shared.value):
+        for batch in batches if shared is None else _sifted(batches, shared.value):
             for a, b in text_slices(batch, "text", SLICE):
                 own = [x.astype("<u8").tobytes() for x in shingle_sets(texts(batch, "text", a, b), words)]
                 yield pa.RecordBatch.from_pydict({"id": batch.column("id").slice(a, b - a), "own": pa.array(own, pa.binary())})
 
-    return docs.where("id is not null").withColumn("slot", F.pmod(F.xxhash64("id"), F.lit(SIEVE_BITS))).mapInArrow(run, "id long, own binary")
+    return named.mapInArrow(run, "id long, own binary")
 
 
 def _ends(pairs: DataFrame) -> DataFrame:
@@ -310,7 +321,7 @@ def _sifted(batches, sieve: np.ndarray):
 def _grouped(docs: DataFrame, doc_id: str, text: str, words: int, threshold: int) -> DataFrame:
     source = docs.select(F.col(doc_id).cast("long").alias("id"), F.col(text).alias("text"))
     seen = materialise(profiles(source, words))
-    classes = seen.where("n > 0 and id is not null").groupBy("n", "s", "x").agg(F.min("id").alias("rep"))
+    classes = materialise(seen.where("n > 0 and id is not null").groupBy("n", "s", "x").agg(F.min("id").alias("rep"), F.count("*").alias("rows")))
     reps = materialise(seen.join(classes.select(F.col("rep").alias("id"), "n", "s", "x"), ["id", "n", "s", "x"], "left_semi").dropDuplicates(["id"]).select("id", "n", "sketch"))
     least = threshold / 100 - MARGIN
 
@@ -345,10 +356,15 @@ def _grouped(docs: DataFrame, doc_id: str, text: str, words: int, threshold: int
     if more.limit(1).count():
         groups = components(links.unionByName(more))
 
-    named_classes = classes.join(groups.select(F.col("id").alias("rep"), "component"), "rep", "left").select("n", "s", "x", F.coalesce("component", "rep").alias("component"))
-    out = seen.select("id", "n", "s", "x").join(named_classes, ["n", "s", "x"], "left")
-    component = F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("id"))
-    return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("id").isNotNull(), component).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))
+    # Only classes of several rows are looked up by their set; written first, so that a join that must shuffle
+    # has plain sides, whose hot keys adaptive execution splits.  All others are named by their own id.
+    shared = classes.where("rows > 1").join(groups.select(F.col("id").alias("rep"), "component"), "rep", "left")
+    shared = materialise(shared.select("n", "s", "x", F.coalesce("component", "rep").alias("of_class")))
+    narrow = seen.select("id", "n", "s", "x")
+    out = narrow.where("n > 0").join(shared, ["n", "s", "x"], "left").select("id", "n", "of_class")
+    out = out.join(groups.select("id", "component"), "id", "left").select("id", "n", F.coalesce("of_class", "component", "id").alias("component"))
+    out = out.unionByName(narrow.where("n = 0").select("id", "n", F.col("id").alias("component")))
+    return out.select(F.col("id").alias("doc_id"), F.col("n").alias("n_shingles"), F.when(F.col("id").isNotNull(), F.col("component")).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))
 
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = WORDS, threshold: int = 75) -> DataFrame:

@@ -8,17 +8,19 @@ logistic of the difference of the classes' Gaussian log densities plus log prior
 
 Null and empty texts have the statistics of an empty text and are scored like all others.
 Rows without label, and labels other than 0 and 1, teach nothing; repeated labels count as
-often as they occur.  Where a class has no row, every score is 0.5.
+often as they occur.  Where a class has no row, every score is 0.5.  ``score`` replaces columns
+of the input that are called score or predicted; ``keep_good`` keeps all columns as they are.
 """
 
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fold_of, materialise, table, text_slices, texts, widened
+from .common import fold_of, materialise, table, text_slices, texts, unused, widened
 
 STATISTICS = (
     "log_bytes", "log_words", "log_lines", "word_length", "upper_share", "digit_share", "stop_share", "symbol_share",
@@ -64,18 +66,18 @@ def statistics(text: str) -> list[float]:
     ]
 
 
-def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` (narrow them first) with the text replaced by its statistics, ``x``."""
-    names = [c for c in docs.columns if c != text]
+def with_statistics(docs: DataFrame, text: str = "text", x: str = "x", keep_text: bool = False) -> DataFrame:
+    """``docs`` with the text's statistics as column ``x``, in place of the text or beside it."""
+    names = [c for c in docs.columns if c not in ([] if keep_text else [text])]
 
     def run(batches):
         for batch in batches:
             for a, b in text_slices(batch, text):
-                x = pa.array([statistics(t) for t in texts(batch, text, a, b)], pa.list_(pa.float64()))
+                found = pa.array([statistics(t) for t in texts(batch, text, a, b)], pa.list_(pa.float64()))
                 part = batch.slice(a, b - a)
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), x], names=[*names, "x"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), found], names=[*names, x])
 
-    return docs.mapInArrow(run, widened(docs.drop(text), "x array<double>"))
+    return docs.mapInArrow(run, widened(docs.select(*names), f"{x} array<double>"))
 
 
 def fit(rows: DataFrame, label: str = "label", shrink: float = 0.1) -> dict | None:
@@ -126,6 +128,7 @@ def probability(model: dict | None, x: np.ndarray) -> np.ndarray:
 
 def score(rows: DataFrame, model: dict | None) -> DataFrame:
     """``rows`` with ``x`` replaced by ``score`` (0 to 1) and ``predicted``."""
+    rows = rows.drop("score", "predicted")
     names = [c for c in rows.columns if c != "x"]
 
     def run(batches):
@@ -136,16 +139,20 @@ def score(rows: DataFrame, model: dict | None) -> DataFrame:
     return rows.mapInArrow(run, widened(rows.drop("x"), "score double, predicted int"))
 
 
-def keep_good(docs: DataFrame, model: dict | None, text: str = "text", least: float = 0.5) -> DataFrame:
-    """``docs`` without the texts whose score is below ``least``; one pass, columns stay as they are."""
+def keep_good(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "doc_id", least: float = 0.5) -> DataFrame:
+    """``docs`` without the texts whose score is below ``least``, by a model learned from those that ``labels`` marks.
 
-    def run(batches):
-        for batch in batches:
-            for a, b in text_slices(batch, text):
-                p = probability(model, np.array([statistics(t) for t in texts(batch, text, a, b)]))
-                yield batch.slice(a, b - a).filter(pa.array(p >= least))
+    Statistics are worked out once and written beside the rows; only they go to Python again.
+    """
+    x = unused(docs, "x")
+    seen = materialise(with_statistics(docs, text, x, keep_text=True))
+    model = learn(seen.select(F.col(doc_id).alias("doc_id"), F.col(x).alias("x")), labels)
+
+    @F.pandas_udf("double")
+    def chance(found: pd.Series) -> pd.Series:
+        return pd.Series(probability(model, np.stack(found.to_list()) if len(found) else np.zeros((0, len(STATISTICS)))))
 
-    return docs.mapInArrow(run, docs.schema)
+    return seen.where(chance(F.col(x)) >= least).select(*docs.columns)
 
 
 def learn(stats: DataFrame, labels: DataFrame) -> dict | None:

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import importlib
 
+from . import oracle
+
 #: Module of each operator's query, in the order of the list.
 _WHERE = {
     "op1_reply_tree_chat": "chat",
@@ -24,4 +26,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(oracle.SQL)

@@ -19,7 +19,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import tokens
-from .common import table, text_slices, texts
+from .common import materialise, table, text_slices, texts
 
 BLOCK = 256
 
@@ -89,4 +89,4 @@ def quantiles(limits: DataFrame, shares: list[float]) -> DataFrame:
 
 
 def op4_token_length_histogram(spark, sf_dir):
-    return by_limit(histogram(table(spark, sf_dir, "documents")))
+    return by_limit(materialise(histogram(table(spark, sf_dir, "documents"))))  # written once, read by both sums

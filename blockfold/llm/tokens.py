@@ -4,12 +4,18 @@ The vocabulary is read from the path given, on the driver, and sent to the execu
 one broadcast (its size is checked), so no executor needs the file.  Merging runs in the
 compiled ``tiktoken`` core on ranks taken from that same vocabulary: a token's rank is its
 id, as in any byte-level BPE whose ids follow the order of its merges.
+
+Texts of any length and content are encoded whole.  The core's pattern matcher recurses over
+white space and would overflow its stack on a million blanks, so runs of ``LONG_RUN`` and
+more are cut out first, at the bounds that the pattern itself sets: the run without its last
+character is one piece (the whole run at the end), and it is merged without the matcher.
 """
 
 from __future__ import annotations
 
 import functools
 import json
+import re
 
 from pyspark import Broadcast
 from pyspark.sql import SparkSession
@@ -17,6 +23,9 @@ from pyspark.sql import SparkSession
 from ..shipping import ship
 
 MAX_VOCAB_BYTES = 64 << 20
+LONG_RUN = 10_000
+#: The characters that the pattern counts as white space.
+_BLANKS = re.compile(r"[\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]{%d,}" % LONG_RUN)
 
 # Fixed value: how byte-level BPE of this family cuts a text into pieces before merging.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -50,13 +59,30 @@ class Encoder:
         special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
         ranks = {bytes(letters[c] for c in token): i for token, i in spec["model"]["vocab"].items() if token not in special}
         self._special = special
+        self._apart = re.compile("(" + "|".join(map(re.escape, special)) + ")") if special else None
         self._core = tiktoken.Encoding("given", pat_str=PIECES, mergeable_ranks=ranks, special_tokens=special)
 
     def ids(self, text: str) -> list[int]:
-        if any(s in text for s in self._special):  # written out in a text, they are single ids there too
+        if len(text) >= LONG_RUN and _BLANKS.search(text):
+            # Special strings written out in a text are single ids, and what stands before one ends there.
+            parts = self._apart.split(text) if self._apart else [text]
+            return [i for part in parts for i in ([self._special[part]] if part in self._special else self._with_runs(part))]
+        return self._plain(text)
+
+    def _plain(self, text: str) -> list[int]:
+        if any(s in text for s in self._special):
             return self._core.encode(text, allowed_special="all", disallowed_special=())
         return self._core.encode_ordinary(text)
 
+    def _with_runs(self, text: str) -> list[int]:
+        out, at = [], 0
+        for m in _BLANKS.finditer(text):
+            end = m.end() if m.end() == len(text) else m.end() - 1
+            out += self._plain(text[at : m.start()])
+            out += self._core._core_bpe.encode_single_piece(text[m.start() : end].encode())
+            at = end
+        return out + self._plain(text[at:])
+
 
 def share(spark: SparkSession, path: str | None = None) -> Broadcast:
     with open(path or default_path(), "rb") as f:

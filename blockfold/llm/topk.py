@@ -1,20 +1,25 @@
 """Exact top-k by inner product over a bit-sliced index.
 
-Components are quantised to integers and shifted to start at 0.  Slice b of a row is the
-bitmap of the components whose bit b is set, 64 to a word.  A query's components are sliced
-in the same way, so the sum of one slice against the query is bitmap arithmetic: population
-counts of ANDed words, weighted by powers of two.  Slices are added from the most
-significant one down; after each, a row whose upper bound falls below the k-th best lower
-bound is out.  The rows left at the end, those of the boundary included, are resolved on
-their exact integer components.
-
-Queries and candidates meet in a grid: candidates are dealt to shards of ``shard_rows``
-rows, each group of ``group_rows`` queries visits every shard, and the k best of each cell
-are merged.  Nothing is broadcast.
+Index: vectors are quantised to integers and dealt to blocks of rows.  In a block, slice
+(attribute, b) is the bitmap over its rows of bit b of that attribute, counted from the
+block's smallest value; a block's slices are one row of the index table.
+
+Query: every slice whose weight the query's component has as a set bit joins the column of
+its power of two (complemented, where the component is negative).  The columns are added by
+bitmap arithmetic: carry-save adders turn three bitmaps of a column into one and a carry in
+the next, until one bitmap is left in each.  These are the slices of all rows' scores.  The
+k best are selected from the most significant slice downward; rows that are equal at the
+boundary are resolved by their ids, and scores are read off the slices, exact.
+
+Queries and index meet in a grid: blocks are dealt to shards, queries to groups, each group
+visits every shard and the k best of each cell are merged.  Nothing is broadcast.
 
 A vector that is null or holds a null or a component that is not finite takes no part, nor
-does a row without id.  Vectors are compared with those of equal length only.  Repeated
-rows of one id are each candidates; a query never meets rows of its own id.  Ties go to the
+does a row without id.  Rows and queries whose components are so large that a score might
+not fit in 64 bits are worked out apart, in integers of any size; such scores end at the
+limits of a long and tie there.  Vectors are compared with those of equal length only.
+Repeated rows of one id are each candidates; a query never meets rows of its own id, and
+repeated query rows of one id are one query with the candidates of all.  Ties go to the
 smaller id.  Empty tables give no rows.
 """
 
@@ -30,110 +35,188 @@ from pyspark.sql import functions as F
 
 from .common import table
 
-BLOCK = 512
-#: Below this many rows left, the rest of the slices is not worth adding one by one.
-FEW = 32
+BLOCK_VALUES = 1 << 20  # components of a block of rows
+_LOW, _HIGH = -(2**63), 2**63 - 1
 
 
 def quantised(column: pa.Array, scale: float) -> dict[int, tuple[np.ndarray, np.ndarray]]:
-    """Per vector length: row numbers and floor(scale * x) of the rows that take part."""
-    out: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-    rows: dict[int, list] = {}
-    for i, v in enumerate(column.to_pylist()):
-        if v is not None and None not in v:
-            rows.setdefault(len(v), []).append((i, v))
-    for d, own in rows.items():
-        x = np.array([v for _, v in own], dtype=np.float64).reshape(len(own), d)
+    """Per vector length: row numbers and floor(scale * x), as doubles, of the rows that take part."""
+    sizes = np.asarray(column.value_lengths().fill_null(0)).astype(np.int64)
+    values = np.asarray(column.flatten().cast(pa.float64()).fill_null(math.nan))
+    first = np.cumsum(sizes) - sizes
+    out = {}
+    for d in np.unique(sizes[sizes > 0]).tolist():
+        rows = np.flatnonzero(sizes == d)
+        x = values[first[rows][:, None] + np.arange(d)]
         fine = np.isfinite(x).all(axis=1)
-        x = np.floor(x[fine] * scale)
-        if len(x) and d and np.abs(x).max() ** 2 * d >= 2**62:
-            raise ValueError("an inner product of these components does not fit in 64 bits")
-        out[d] = (np.array([i for i, _ in own])[fine], x.astype(np.int64))
+        with np.errstate(over="ignore"):
+            x = np.clip(np.floor(x[fine] * scale), -1.7e308, 1.7e308)
+        out[d] = rows[fine], x
     return out
 
 
-def sliced(u: np.ndarray) -> np.ndarray:
-    """(slices, rows, words) bitmaps of non-negative (rows, d), most significant slice first."""
-    bits = max(1, int(u.max()).bit_length()) if u.size else 1
-    d = u.shape[1]
-    out = np.zeros((bits, len(u), (d + 63) // 64 * 8), np.uint8)
+def is_wide(x: np.ndarray) -> np.ndarray:
+    """Rows whose products with any other row that is not wide might not fit the slices' 64 bits."""
+    return np.abs(x).max(axis=1) ** 2 * x.shape[1] >= 2.0**60 if len(x) else np.zeros(0, bool)
+
+
+def sliced(v: np.ndarray) -> tuple[int, np.ndarray]:
+    """(smallest value, (attributes, bits, words)): bitmaps over the rows of integer ``v``, bit 0 first."""
+    low = int(v.min())
+    u = (v - low).T
+    bits = max(1, int(u.max()).bit_length())
+    out = np.zeros((u.shape[0], bits, (u.shape[1] + 63) // 64 * 8), np.uint8)
     for b in range(bits):
-        packed = np.packbits(((u >> (bits - 1 - b)) & 1).astype(np.uint8), axis=1, bitorder="little")
-        out[b, :, : packed.shape[1]] = packed
+        packed = np.packbits(((u >> b) & 1).astype(np.uint8), axis=1, bitorder="little")
+        out[:, b, : packed.shape[1]] = packed
+    return low, out.view(np.uint64)
+
+
+def unsliced(low: int, slices: np.ndarray, n: int) -> np.ndarray:
+    """The integer rows again."""
+    bits = np.unpackbits(slices.view(np.uint8), axis=2, bitorder="little")[:, :, :n].astype(np.int64)
+    return (bits << np.arange(slices.shape[1])[None, :, None]).sum(axis=1).T + low
+
+
+def added(columns: list[list[np.ndarray]]) -> np.ndarray:
+    """(slices, words): the sum of all bitmaps, those of columns[w] counting 2 ** w each."""
+    out, w = [], 0
+    while w < len(columns):
+        x = np.concatenate(columns[w]) if columns[w] else None
+        carry = []
+        while x is not None and len(x) > 1:
+            if len(x) == 2:
+                carry.append((x[0] & x[1])[None])
+                x = (x[0] ^ x[1])[None]
+            else:
+                k = len(x) // 3
+                a, b, c = x[:k], x[k : 2 * k], x[2 * k : 3 * k]
+                half = a ^ b
+                carry.append((a & b) | (c & half))
+                x = np.concatenate([half ^ c, x[3 * k :]])
+        if carry:
+            if w + 1 == len(columns):
+                columns.append([])
+            columns[w + 1] = columns[w + 1] + carry
+        out.append(x)
+        w += 1
+    words = next(x.shape[1] for x in out if x is not None)
+    return np.concatenate([x if x is not None else np.zeros((1, words), np.uint64) for x in out])
+
+
+def score_slices(q: np.ndarray, low: int, slices: np.ndarray) -> tuple[np.ndarray | None, int]:
+    """(bitmaps of the rows' scores, what to add to each): None where the query is all zeros."""
+    size, top = np.abs(q), (1 << slices.shape[1]) - 1
+    signed = np.where((q < 0)[:, None, None], ~slices, slices)
+    constant = low * int(q.sum()) - top * int(size[q < 0].sum())
+    columns: list[list] = []
+    for c in range(int(size.max()).bit_length()):
+        own = signed[(size >> c) & 1 == 1]
+        for b in range(slices.shape[1] if len(own) else 0):
+            while len(columns) <= b + c:
+                columns.append([])
+            columns[b + c].append(own[:, b])
+    return (added(columns) if columns else None), constant
+
+
+def selected(scores: np.ndarray, among: np.ndarray, k: int, ids: np.ndarray) -> np.ndarray:
+    """Row numbers of the k highest of the rows ``among`` (a bitmap), ties by id: from the top slice downward."""
+    above, level, n_above = np.zeros_like(among), among, 0
+    for s in scores[::-1]:
+        ones = level & s
+        n = int(np.bitwise_count(ones).sum())
+        if n_above + n >= k:
+            level = ones
+        else:
+            above, level, n_above = above | ones, level & ~s, n_above + n
+    rows = lambda bitmap: np.flatnonzero(np.unpackbits(bitmap.view(np.uint8), bitorder="little"))
+    edge = rows(level)  # all of one score
+    if len(edge) > k - n_above:
+        edge = edge[np.argsort(ids[edge], kind="stable")[: k - n_above]]
+    return np.concatenate([rows(above), edge])
+
+
+def _bitmap(mask: np.ndarray, words: int) -> np.ndarray:
+    out = np.zeros(words * 8, np.uint8)
+    packed = np.packbits(mask, bitorder="little")
+    out[: len(packed)] = packed
     return out.view(np.uint64)
 
 
-def top_of_block(q: np.ndarray, q_ids: np.ndarray, rows: np.ndarray, ids: np.ndarray, slices: np.ndarray, low: int, k: int, floor: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
-    """For each query its candidates of this block that can be among the k best: (ids, exact scores), k at most.
+def top_of_block(q: np.ndarray, q_id: int, ids: np.ndarray, low: int, slices: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """The query's k best of one index block: (ids, exact scores)."""
+    scores, constant = score_slices(q, low, slices)
+    words = slices.shape[2]
+    among = _bitmap(ids != q_id, words)
+    rows = selected(scores if scores is not None else np.zeros((1, words), np.uint64), among, k, ids)
+    if scores is None:
+        return ids[rows], np.full(len(rows), constant, np.int64)
+    bits = (scores[:, rows >> 6] >> (rows & 63).astype(np.uint64)) & np.uint64(1)
+    return ids[rows], (bits.astype(np.int64) << np.arange(len(scores))[:, None]).sum(axis=0) + constant
+
+
+def exact_top(q: np.ndarray, q_id: int, ids: np.ndarray, x: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """The same in integers of any size, for queries or rows that are too wide for slices; doubles hold them exactly."""
+    own = [int(a) for a in q]
+    rows = np.flatnonzero(ids != q_id)
+    s = np.array([min(_HIGH, max(_LOW, sum(a * int(b) for a, b in zip(own, x[r], strict=True)))) for r in rows], np.int64)
+    order = np.lexsort((ids[rows], ~s))[:k]  # ~s falls as s rises, and never overflows
+    return ids[rows[order]], s[order]
 
-    floor: per query, the k-th best score known from elsewhere.
-    """
-    q_low = int(q.min()) if q.size else 0
-    q_slices = sliced(q - q_low)
-    base = low * q.sum(axis=1)
-    up, down = np.maximum(q, 0).sum(axis=1), np.minimum(q, 0).sum(axis=1)
-    out = []
-    for i in range(len(q)):
-        left = np.flatnonzero(ids != q_ids[i])
-        total = np.zeros(len(left), np.int64)
-        for s in range(len(slices)):
-            if len(left) <= max(FEW, k):
-                break
-            words = slices[s][left]
-            part = np.bitwise_count(words).sum(axis=1, dtype=np.int64) * q_low
-            for c in range(len(q_slices)):
-                part += np.bitwise_count(words & q_slices[c, i]).sum(axis=1, dtype=np.int64) << (len(q_slices) - 1 - c)
-            weight = 1 << (len(slices) - 1 - s)
-            total += part * weight
-            least = max(int(floor[i] - base[i]), int(np.partition(total, len(total) - k)[len(total) - k] + down[i] * (weight - 1)))
-            keep = total + up[i] * (weight - 1) >= least
-            if not keep.all():
-                left, total = left[keep], total[keep]
-        score = rows[left] @ q[i]
-        best = np.lexsort((ids[left], -score))[:k]
-        best = best[score[best] >= floor[i]]
-        out.append((ids[left][best], score[best]))
-    return out
 
+_PACKED = "d int, n long, g int, ids binary, wide boolean, low long, bits int, vals binary"
 
-def _blocks(vectors: DataFrame, scale: float) -> DataFrame:
-    """(d, n, ids, values): quantised rows, up to ``BLOCK`` in one."""
+
+def _blocks(vectors: DataFrame, scale: float, as_slices: bool) -> DataFrame:
+    """Rows (id, v, g) packed by g: as index blocks (``as_slices``), or as queries, whose quantised components stay doubles, as those of wide rows do."""
+
+    def packed(ids, x, wide, g):
+        low, bits, vals = 0, 0, x.astype("<f8")
+        if as_slices and not wide:
+            low, vals = sliced(x.astype(np.int64))
+            bits = vals.shape[1]
+        return {"d": x.shape[1], "n": len(ids), "g": g, "ids": ids.astype("<i8").tobytes(), "wide": wide, "low": low, "bits": bits, "vals": vals.tobytes()}
 
     def run(batches):
+        held: dict = {}
+
+        def out(key):
+            ids, x = (np.concatenate(c) for c in zip(*held.pop(key), strict=True))
+            for at in range(0, len(ids), rows_of(key[0])):
+                yield pa.RecordBatch.from_pylist([packed(ids[at : at + rows_of(key[0])], x[at : at + rows_of(key[0])], *key[1:])], schema=schema)
+
+        rows_of = lambda d: max(64, BLOCK_VALUES // d // 64 * 64)
         for batch in batches:
-            for at in range(0, batch.num_rows, BLOCK):
-                part = batch.slice(at, BLOCK)
-                ids = np.asarray(part.column("id"))
-                own = quantised(part.column("v"), scale)
-                yield pa.RecordBatch.from_pydict(
-                    {
-                        "d": pa.array(list(own), pa.int32()),
-                        "n": pa.array([len(i) for i, _ in own.values()], pa.int64()),
-                        "ids": pa.array([ids[i].astype("<i8").tobytes() for i, _ in own.values()], pa.binary()),
-                        "vals": pa.array([x.astype("<i8" if x.size and np.abs(x).max() > 30000 else "<i2").tobytes() for _, x in own.values()], pa.binary()),
-                    }
-                )
-
-    return vectors.mapInArrow(run, "d int, n long, ids binary, vals binary")
-
-
-def _unpacked(row: dict) -> tuple[np.ndarray, np.ndarray]:
-    ids = np.frombuffer(row["ids"], "<i8")
-    wide = len(row["vals"]) == 8 * len(ids) * row["d"]
-    return ids, np.frombuffer(row["vals"], "<i8" if wide else "<i2").astype(np.int64).reshape(len(ids), row["d"])
-
-
-def top_k(vectors: DataFrame, queries: DataFrame, vec_id: str = "vec_id", vector: str = "embedding", k: int = 5, scale: float = 256.0, shard_rows: int = 8192, group_rows: int = 2048) -> DataFrame:
-    """(query_id, rank, vec_id, score): for each row of ``queries`` the k rows of ``vectors`` with the highest integer inner product."""
-    narrow = lambda df: df.select(F.col(vec_id).cast("long").alias("id"), F.col(vector).alias("v")).where("id is not null and v is not null")
+            every, group = np.asarray(batch.column("id")), np.asarray(batch.column("g"))
+            for d, (rows, x) in quantised(batch.column("v"), scale).items():
+                kind = np.stack([is_wide(x), group[rows]], axis=1)
+                for w, g in np.unique(kind, axis=0).tolist():
+                    own, key = (kind == (w, g)).all(axis=1), (d, bool(w), int(g))
+                    held.setdefault(key, []).append((every[rows[own]], x[own]))
+                    if sum(len(i) for i, _ in held[key]) >= rows_of(d):
+                        yield from out(key)
+        for key in list(held):
+            yield from out(key)
+
+    schema = pa.schema([("d", pa.int32()), ("n", pa.int64()), ("g", pa.int32()), ("ids", pa.binary()), ("wide", pa.bool_()), ("low", pa.int64()), ("bits", pa.int32()), ("vals", pa.binary())])
+    return vectors.mapInArrow(run, _PACKED)
+
+
+def top_k(vectors: DataFrame, queries: DataFrame, vec_id: str = "vec_id", vector: str = "embedding", k: int = 5, scale: float = 256.0, shard_rows: int = 8192, groups: int = 4, most_group: int = 65536) -> DataFrame:
+    """(query_id, rank, vec_id, score): for each row of ``queries`` the k rows of ``vectors`` with the highest integer inner product.
+
+    Queries are dealt to ``groups`` groups, or to more where one would hold over ``most_group`` queries.
+    """
+    narrow = lambda df: df.select(F.col(vec_id).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v")).where("id is not null and v is not null")
     n_rows, n_queries = narrow(vectors).count(), narrow(queries).count()
-    shards, groups = max(1, math.ceil(n_rows / shard_rows)), max(1, math.ceil(n_queries / group_rows))
+    shards, groups = max(1, math.ceil(n_rows / shard_rows)), max(1, min(n_queries, groups), math.ceil(n_queries / most_group))
     numbers = lambda n: F.sequence(F.lit(0), F.lit(n - 1))
-    asked = _blocks(narrow(queries), scale).where("n > 0").withColumn("g", F.pmod(F.xxhash64("ids"), F.lit(groups)).cast("int")).withColumn("h", F.explode(numbers(shards))).withColumn("role", F.lit(0))
-    given = _blocks(narrow(vectors), scale).where("n > 0").withColumn("h", F.pmod(F.xxhash64("ids"), F.lit(shards)).cast("int")).withColumn("g", F.explode(numbers(groups))).withColumn("role", F.lit(1))
+    group = F.pmod(F.xxhash64("id"), F.lit(groups)).cast("int")  # queries are dealt one by one, blocks of rows whole
+    asked = _blocks(narrow(queries).withColumn("g", group), scale, False).withColumn("h", F.explode(numbers(shards))).withColumn("role", F.lit(0))
+    given = _blocks(narrow(vectors).withColumn("g", F.lit(0)), scale, True).withColumn("h", F.pmod(F.xxhash64("ids", "wide"), F.lit(shards)).cast("int")).withColumn("g", F.explode(numbers(groups))).withColumn("role", F.lit(1))
 
     def run(batches):
-        cell, q, q_ids, best = None, None, None, {}
+        cell, asked, best = None, [], {}
 
         def flush():
             rows = [(int(i), int(v), int(s)) for i, (vs, ss) in best.items() for v, s in zip(vs, ss, strict=True)]
@@ -144,23 +227,31 @@ def top_k(vectors: DataFrame, queries: DataFrame, vec_id: str = "vec_id", vector
                 if (row["d"], row["g"], row["h"]) != cell:
                     if best:
                         yield flush()
-                    cell, q, q_ids, best = (row["d"], row["g"], row["h"]), None, None, {}
-                ids, x = _unpacked(row)
+                    cell, asked, best = (row["d"], row["g"], row["h"]), [], {}
+                ids = np.frombuffer(row["ids"], "<i8")
                 if row["role"] == 0:
-                    q_ids = ids if q is None else np.concatenate([q_ids, ids])
-                    q = x if q is None else np.concatenate([q, x])
-                elif q is not None:
-                    low = int(x.min()) if x.size else 0
-                    floor = np.array([best[i][1][-1] if i in best and len(best[i][1]) == k else -(2**62) for i in q_ids.tolist()], dtype=np.int64)
-                    for i, (v, s) in zip(q_ids.tolist(), top_of_block(q, q_ids, x, ids, sliced(x - low), low, k, floor), strict=True):
-                        if i in best:
-                            v, s = np.concatenate([best[i][0], v]), np.concatenate([best[i][1], s])
-                        order = np.lexsort((v, -s))[:k]
-                        best[i] = (v[order], s[order])
+                    asked += zip(ids.tolist(), np.frombuffer(row["vals"], "<f8").reshape(len(ids), row["d"]), [row["wide"]] * len(ids), strict=True)
+                    continue
+                x = slices = None
+                if row["wide"]:
+                    x = np.frombuffer(row["vals"], "<f8").reshape(len(ids), row["d"])
+                else:
+                    slices = np.frombuffer(row["vals"], np.uint64).reshape(row["d"], row["bits"], -1)
+                for q_id, q, wide in asked:
+                    if row["wide"] or wide:
+                        if x is None:
+                            x = unsliced(row["low"], slices, len(ids))
+                        v, s = exact_top(q, q_id, ids, x, k)
+                    else:
+                        v, s = top_of_block(q.astype(np.int64), q_id, ids, row["low"], slices, k)
+                    if q_id in best:
+                        v, s = np.concatenate([best[q_id][0], v]), np.concatenate([best[q_id][1], s])
+                    order = np.lexsort((v, ~s))[:k]
+                    best[q_id] = v[order], s[order]
         if best:
             yield flush()
 
-    cells = asked.unionByName(given).repartition("d", "g", "h").sortWithinPartitions("d", "g", "h", "role")
+    cells = asked.unionByName(given.select(*asked.columns)).repartition(min(shards * groups, 1 << 14), "d", "g", "h").sortWithinPartitions("d", "g", "h", "role")
     found = cells.mapInArrow(run, "query_id long, vec_id long, score long")
     place = W.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(place)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

@@ -54,7 +54,9 @@ def test_operator_blocks_and_cases(spark):
         rows = sorted(decontam.find(d, b, block_words=block_words).collect(), key=str)
         got = sorted([(r.n_words, sum(s.b - s.a for s in r.spans), sorted(r.item_ids)) for r in rows])
         assert got == sorted(brute([t for _, t in docs], b.collect(), 13))
-    kept = decontam.decontaminate(d.drop("n_words", "spans"), b, most_span=13).collect()
+    clean = decontam.decontaminate(d, b, most_span=13)
+    kept = clean.collect()
+    assert clean.columns == d.columns and {(r.n_words, r.spans) for r in kept} == {("n", 7)}
     assert sorted(str(r.doc_id) for r in kept) == ["2", "3", "4", "5", "5"]
     assert next(r.text for r in kept if r.doc_id == 4).strip() == ("q " * 50000).strip()
     assert decontam.find(d.limit(0), b).count() == 0 and {len(r.spans) for r in decontam.find(d, b.limit(0)).collect()} == {0}

@@ -65,23 +65,27 @@ def test_given_pages(spark):
         assert r.text == "\n".join(x for x in lines if x)
 
 
-def test_partners_across_tasks(spark):
-    """The same partners and texts wherever the order is cut."""
-    rows = [(i, f"http://{'ab'[i % 2]}.x/{i % 3}/{i % 5}/{i}", f"<div>Site {i % 2}</div><p>own {i}</p><div>end {i % 7}</div>") for i in range(40)] + [(99, "http://c.x/", "<p>one</p>")]
-    df = spark.createDataFrame(rows, "page_id long, url string, html string")
-    before = {c: spark.conf.get(c) for c in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.enabled")}
-    got = {}
-    try:
-        spark.conf.set("spark.sql.adaptive.enabled", "false")
-        for n in (1, 6, 17, 60):
-            spark.conf.set("spark.sql.shuffle.partitions", n)
-            got[n] = sorted(map(tuple, html.extract(df).collect()))
-    finally:
-        for c, v in before.items():
-            spark.conf.set(c, v)
-    order = sorted((url.split("/")[2], "/" + url.split("/", 3)[3], i) for i, url, _ in rows)
-    partner = {}
-    for at, (host, path, i) in enumerate(order):
+def test_partners_across_ranges_brute(spark):
+    """Partners, texts and counts as a plain loop over the sorted pages gives them, wherever the order is cut."""
+    rows = [(i, f"http://{'ab'[i % 2]}.x/{i % 3}/{i % 5}/{i}", f"<div>Site {i % 2}</div><p>own {i}</p><div>end {i % 7}</div>" + "<article><p>Site 1</p><p>z</p></article>" * (i % 4 == 0)) for i in range(40)]
+    rows += [(99, "http://c.x/", "<p>one</p>"), (None, "http://d.x/1", "<p>m</p><p>n</p>"), (7, "http://d.x/1", "<p>m</p><p>o</p>"), (7, "http://d.x/1", "<p>m</p><p>o</p>"), (50, None, None), (51, None, "")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
+    cut = lambda url: (url.split("/")[2], "/" + url.split("/", 3)[3]) if url else ("", "")
+    order = sorted(((*cut(u), i is not None, i or 0, i, u, h) for i, u, h in rows), key=lambda x: x[:4])
+    want = []
+    for at, (host, path, _, _, i, u, h) in enumerate(order):
         near = [o for o in order[max(0, at - 1) : at] + order[at + 1 : at + 2] if o[0] == host]
-        partner[i] = max(near, key=lambda o: html._prefix(o[1], path))[2] if near else None
-    assert {r[0]: r[6] for r in got[1]} == partner and all(got[n] == got[1] for n in got)
+        other = max(near, key=lambda o: html._prefix(o[1], path), default=None)
+        own = html.blocks(h)
+        gone = html.shared([t for t, _ in own], [t for t, _ in html.blocks(other[6])]) if other else set()
+        has = any(z == "main" for _, z in own)
+        text = "\n".join(t for k, (t, z) in enumerate(own) if z == "main" or z == "open" and not has and k not in gone)
+        want.append((i, u, text, len(text), len(own), len(gone), sum(own[k][1] != "main" for k in gone), other[4] if other else None))
+    shown = lambda found: sorted(map(repr, found))
+    for size in (3, 11, 500):
+        assert shown(tuple(r) for r in html.extract(df, range_rows=size).collect()) == shown(want)
+
+
+def test_alignment_takes_part_in_the_given_pages(spark):
+    r = html.op10_nearest_url_differencing(spark, "/root/testdata/sf0.01").selectExpr("sum(n_aligned_away) as a", "count(*) as n").first()
+    assert r.n == 250 and r.a > 0

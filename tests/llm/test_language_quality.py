@@ -7,12 +7,104 @@ from blockfold.llm import langid, quality
 SF = "/root/testdata/sf0.01"
 
 
+def grams_by_hand(text, dims):
+    """Letter bigrams and trigrams of one text, runs of anything else as one blank, one gram at a time."""
+    code, out = [], np.zeros(dims, int)
+    for ch in (" " if x == "\x00" else x for x in text.lower() + " "):
+        c = ord(ch) if langid._LETTER.match(ch) else 32
+        if c != 32 or not code or code[-1] != 32:
+            code.append(c)
+    for n in (2, 3):
+        for i in range(len(code) - n + 1):
+            g = 0
+            for c in code[i : i + n]:
+                g = g << 21 | c
+            h = (g & 2**64 - 1 ^ (g & 2**64 - 1) >> 29) * 0x9E3779B97F4A7C15 % 2**64
+            out[h >> 64 - dims.bit_length() + 1] += 1
+    return out
+
+
 def test_gram_counts_brute():
-    texts = ["Ab, c\x00d", "", "éß 日本", "..."]
-    got = langid.gram_counts(texts, 64)
-    one = np.concatenate([langid.gram_counts([t.replace("\x00", " ")], 64) for t in texts])
-    assert (got == one).all()
-    assert (langid.gram_counts(["ab", "ab"], 64)[0] == langid.gram_counts(["AB"], 64)[0]).all()
+    texts = ["Ab, c\x00d", "", "éß 日本", "...", "the cat, the hat "]
+    for one in ([t] for t in texts):
+        assert (langid.gram_counts(one, 64)[0] == grams_by_hand(one[0], 64)).all(), one
+    assert (langid.gram_counts(texts[3:], 64) == np.stack([grams_by_hand(t, 64) for t in texts[3:]])).all()
+
+
+def test_fit_and_predict_brute(spark):
+    """Frequencies, weights, centroids, bounds and predictions, worked out without Spark."""
+    rows = [(r.doc_id, r.text, r.lang) for r in spark.read.parquet(f"{SF}/documents.parquet").orderBy("doc_id").limit(60).collect()]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(3)
+    model = langid.fit(df, dims=512)
+    counts = np.stack([langid.gram_counts([t], 512)[0] for _, t, _ in rows]).astype(float)
+    idf = np.log((1 + len(rows)) / (1 + (counts > 0).sum(axis=0))) + 1
+    assert np.allclose(model["idf"], idf) and model["languages"] == sorted({r[2] for r in rows})
+    v = np.log1p(counts) * idf
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    for i, name in enumerate(model["languages"]):
+        own, centre = v[[r[2] == name for r in rows]], model["centres"][model["owner"] == i]
+        nearest = (own @ centre.T).argmax(axis=1)
+        for j in set(nearest.tolist()):  # a centroid is the direction of what is nearest to it
+            mean = own[nearest == j].sum(axis=0)
+            assert centre[j] @ mean / np.linalg.norm(mean) > 0.99
+        grams = counts[[r[2] == name for r in rows]].sum(axis=1)
+        assert model["least"][i] == pytest.approx(0.6 * np.quantile((own @ centre.T).max(axis=1) / np.sqrt(np.minimum(grams, 64) / 64), 0.01))
+    got = {r.doc_id: r for r in langid.predict(df, model).collect()}
+    for (i, *_), x in zip(rows, v, strict=True):
+        cos = model["centres"] @ x
+        assert got[i].lang_pred == model["languages"][model["owner"][cos.argmax()]] and got[i].score == pytest.approx(cos.max())
+
+
+FOREIGN = (
+    "Bütün insanlar hür, haysiyet ve haklar bakımından eşit doğarlar. Akıl ve vicdana sahiptirler ve birbirlerine karşı kardeşlik zihniyeti ile hareket etmelidirler.",
+    "Vse lyudi rozhdayutsya svobodnymi i ravnymi v svoyom dostoinstve i pravakh. Oni nadeleny razumom i sovestyu i dolzhny postupat v otnoshenii drug druga v dukhe bratstva.",
+    "Kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan. Heille on annettu järki ja omatunto, ja heidän on toimittava toisiaan kohtaan veljeyden hengessä.",
+    "Wszyscy ludzie rodzą się wolni i równi pod względem swej godności i swych praw. Są oni obdarzeni rozumem i sumieniem i powinni postępować wobec innych w duchu braterstwa.",
+    "x9 zzkx qjwv 77fe01ab9c3d kjqhz xzqv wvqk qxj zq " * 6,
+)
+
+
+def test_foreign_and_junk_texts_go(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text", "lang")
+    model = langid.fit(langid.learned_from(docs))
+    planted = spark.createDataFrame([(10**6 + i, t * n, "s") for n in (1, 20) for i, t in enumerate(FOREIGN)], "doc_id long, text string, score string")
+    assert langid.keep_known(planted, model).count() == 0 and langid.keep_known(planted, model).columns == planted.columns
+    held = docs.where(~(langid.fold_of("doc_id", 4) != 2))
+    n, kept = held.count(), langid.keep_known(held, model).count()
+    assert n > 200 and kept == n  # none of the held-out documents is rejected
+    clash = langid.predict(planted, model)
+    assert clash.columns == ["doc_id", "text", "lang_pred", "score", "rejected"] and {r.rejected for r in clash.collect()} == {True}
+
+
+def test_quality_fit_brute_and_clashes(spark):
+    rng = np.random.default_rng(8)
+    d = len(quality.STATISTICS)
+    x, y = rng.normal(size=(90, d)) * 3 + 1, rng.integers(0, 2, 90)
+    x[y == 1] += 0.7
+    rows = spark.createDataFrame([(a.tolist(), int(b), "old", 5) for a, b in zip(x, y, strict=True)], "x array<double>, label int, score string, predicted int").repartition(4)
+    model = quality.fit(rows, shrink=0.2)
+    centre, spread = x.mean(axis=0), x.std(axis=0)
+    z, logs = (x - centre) / spread, []
+    for c in (0, 1):
+        own = z[y == c]
+        cov = np.cov(own.T, bias=True)
+        cov = 0.8 * cov + 0.2 * np.trace(cov) / d * np.eye(d)
+        gap = z - own.mean(axis=0)
+        logs.append(np.log(len(own) / len(z)) - 0.5 * np.linalg.slogdet(cov)[1] - 0.5 * np.einsum("ij,jk,ik->i", gap, np.linalg.inv(cov), gap))
+    want = 1 / (1 + np.exp(logs[0] - logs[1]))
+    assert quality.probability(model, x) == pytest.approx(want)
+    got = quality.score(rows, model)
+    assert got.columns == ["label", "score", "predicted"] and sorted(r.score for r in got.collect()) == pytest.approx(sorted(want))
+
+
+def test_keep_good_keeps_columns(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet").limit(300).withColumnRenamed("source", "x")
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    kept = quality.keep_good(docs, labels)
+    model = quality.learn(quality.with_statistics(docs.select("doc_id", "text")), labels)
+    want = {r.doc_id for r in quality.score(quality.with_statistics(docs.select("doc_id", "text")), model).collect() if r.predicted}
+    assert kept.columns == docs.columns and {r.doc_id for r in kept.collect()} == want
+    assert quality.keep_good(docs.limit(0), labels).count() == 0 and quality.keep_good(docs, labels.limit(0)).count() == 300
 
 
 def test_languages_held_out(spark):

@@ -28,6 +28,21 @@ def test_same_ids_as_the_vocabularys_library():
     assert [enc.ids(t or "") for t in TEXTS] == truth()
 
 
+@pytest.mark.parametrize("text", [" " * 2_000_000, "\n" * 2_000_000 + "a", "a" + "\t \u3000" * 700_000 + " b" + " " * 20_000 + "\nc", "x" * 2_000_000, " " * 20_000 + "<|endoftext|>" + "\n" * 15_000, "word " * 3000 + " " * 12_000 + "é" + "\r" * 9_999 + "1"])
+def test_long_runs(text):
+    with open(tokens.default_path(), "rb") as f:
+        raw = f.read()
+    assert tokens.Encoder(raw).ids(text) == Tokenizer.from_str(raw.decode()).encode(text, add_special_tokens=False).ids
+
+
+def test_operators_on_long_runs(spark):
+    text = "a" + " " * 1_500_000 + "b" + "\n" * 1_500_000
+    df = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    n = len(Tokenizer.from_file(tokens.default_path()).encode(text, add_special_tokens=False).ids)
+    assert [r.length for r in token_counts.histogram(df).collect()] == [n]
+    assert packing.pack(df).agg({"length": "sum"}).first()[0] == n + 1
+
+
 def test_packing_round_trip(docs):
     rows = packing.pack(docs, with_ids=True).collect()
     want = [[*x, 0] for x in truth()]

@@ -12,19 +12,41 @@ def brute(rows, k):
     for q, v in ok:
         if q % 50:
             continue
-        a = np.floor(256 * np.array(v, np.float64))
-        found = sorted((-int(a @ np.floor(256 * np.array(w, np.float64))), i) for i, w in ok if i != q and len(w) == len(v))[:k]
+        whole = lambda w: [int(np.floor(256 * np.float64(x))) for x in w]
+        score = lambda w: min(2**63 - 1, max(-(2**63), sum(a * b for a, b in zip(whole(v), w, strict=True))))  # noqa: B023, E731
+        found = sorted((-score(whole(w)), i) for i, w in ok if i != q and len(w) == len(v))[:k]
         out += [(q, n + 1, i, -s) for n, (s, i) in enumerate(found)]
     return sorted(out)
 
 
+def test_slices_add_up_and_select():
+    rng = np.random.default_rng(5)
+    for n, d, top in ((1, 1, 2), (70, 3, 9), (300, 20, 300), (64, 5, 2**27)):
+        x, q = rng.integers(-top, top, (n, d)), rng.integers(-top, top, d)
+        low, slices = topk.sliced(x)
+        assert (topk.unsliced(low, slices, n) == x).all()
+        ids = rng.permutation(n)
+        v, s = topk.top_of_block(q, 0, ids, low, slices, 5)
+        want = sorted((-int(a), int(i)) for a, i in zip(x @ q, ids, strict=True) if i)[:5]
+        assert sorted((-int(a), int(i)) for a, i in zip(s, v, strict=True)) == want
+
+
+def test_huge_components_and_clashing_columns(spark):
+    rng = np.random.default_rng(2)
+    rows = [(i, rng.normal(0, 10.0 ** rng.integers(-3, 19), 6).tolist(), 1, 2.0) for i in range(120)] + [(200, [1e308] * 6, 1, 2.0), (201, [-1e308] * 6, 1, 2.0)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, rank int, score double")
+    got = sorted((r.query_id, r["rank"], r.vec_id, r.score) for r in topk.top_k(df, df.where("vec_id % 50 = 0"), shard_rows=50, groups=2).collect())
+    clipped = [(i, [max(-1.7e308 / 256, min(1.7e308 / 256, x)) for x in v]) for i, v, *_ in rows]
+    assert got == brute(clipped, 5)
+
+
 @pytest.mark.parametrize("n,d", [(1300, 64), (700, 7), (3, 70)])
 def test_top_k_brute(spark, n, d):
     rng = np.random.default_rng(d)
     rows = [(i, rng.normal(0, 0.2, d).astype("f4").tolist()) for i in range(n)]
     rows += [(n + i, rows[0][1]) for i in range(60)] + [(5000, None), (5050, [0.0] * (d - 1) + [None]), (5100, [float("nan")] * d), (5150, [0.0] * d), (5200, [0.5]), (None, rows[0][1])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3)
-    got = sorted((r.query_id, r.rank, r.vec_id, r.score) for r in topk.top_k(df, df.where("vec_id % 50 = 0"), shard_rows=400, group_rows=7).collect())
+    got = sorted((r.query_id, r.rank, r.vec_id, r.score) for r in topk.top_k(df, df.where("vec_id % 50 = 0"), shard_rows=400, groups=3).collect())
     assert got == brute(rows, 5)
     assert topk.top_k(df.limit(0), df.limit(0)).count() == 0
 
