@@ -17,8 +17,7 @@ def language(spark, docs, sf_dir):
 
 def good(spark, docs, sf_dir):
     """Documents that look like label 1 stay."""
-    stats = materialise(quality.with_statistics(docs.select("doc_id", "text")))
-    return quality.keep_good(docs, quality.learn(stats, table(spark, sf_dir, "labels")))
+    return quality.keep_good(docs, table(spark, sf_dir, "labels"))
 
 
 def distinct(spark, docs, sf_dir):
@@ -44,7 +43,7 @@ STAGES = [
     ("packing", packed),
 ]
 
-#: SQL expresses neither the models nor the encoding; tests compare run() with a brute-force version.
+#: SQL expresses neither the models nor the encoding; tests compare run() with a plain version of each stage.
 ORACLE_SQL = None
 
 
