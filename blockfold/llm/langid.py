@@ -102,7 +102,7 @@ def _chunks(batch: pa.RecordBatch):
             yield s, min(b, s + 512)
 
 
-def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str = "doc_id", dims: int = DIMS, fit_rows: int = FIT_ROWS, centroids: int = CENTROIDS, reject_share: float = 0.6, reject_quantile: float = 0.01) -> dict:
+def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str = "doc_id", dims: int = DIMS, fit_rows: int = FIT_ROWS, centroids: int = CENTROIDS, reject_share: float = 0.5, reject_quantile: float = 0.01) -> dict:
     """The model: languages, their centroids with inverse document frequencies folded in apart, and each language's rejection bound."""
     rows = train.select(F.col(lang).cast("string").alias("lang"), F.col(text).alias("text"), F.xxhash64(F.col(doc_id).cast("string"), F.col(text)).alias("h")).where(F.col("lang").isNotNull() & F.col("text").isNotNull())
     # The fit_rows-th lowest hash of each language lies in the bucket where the counts pass fit_rows; only rows up to it are sorted.
@@ -148,7 +148,7 @@ def fit(train: DataFrame, text: str = "text", lang: str = "lang", doc_id: str =
     return centroids_of({k: np.stack(sample[k]) for k in languages}, idf, centroids, reject_share, reject_quantile)
 
 
-def centroids_of(sample: dict[str, np.ndarray], idf: np.ndarray, centroids: int = CENTROIDS, reject_share: float = 0.6, reject_quantile: float = 0.01) -> dict:
+def centroids_of(sample: dict[str, np.ndarray], idf: np.ndarray, centroids: int = CENTROIDS, reject_share: float = 0.5, reject_quantile: float = 0.01) -> dict:
     """The model from each language's (texts, cells) counts."""
     centres, owner, least = [], [], np.zeros(len(sample))
     for i, counts in enumerate(sample.values()):

@@ -48,8 +48,8 @@ OP9 = rf"""WITH dw AS MATERIALIZED (
 win AS MATERIALIZED (
   SELECT DISTINCT item, least(len(ws), 13) AS size, unnest([array_to_string(ws[i : i + least(len(ws), 13) - 1], ' ') for i in range(1, len(ws) - least(len(ws), 13) + 2)]) AS x FROM iw WHERE len(ws) > 0
 ), lens AS (SELECT DISTINCT size FROM win),
-at AS (SELECT doc_id, size, unnest(range(1, len(ws) - size + 2)) AS i, ws FROM dw JOIN lens ON len(ws) >= size),
-hit AS MATERIALIZED (SELECT at.doc_id, at.i, at.size, win.item FROM at JOIN win ON at.size = win.size AND array_to_string(at.ws[at.i : at.i + at.size - 1], ' ') = win.x),
+spots AS (SELECT doc_id, size, unnest(range(1, len(ws) - size + 2)) AS i, ws FROM dw JOIN lens ON len(ws) >= size),
+hit AS MATERIALIZED (SELECT spots.doc_id, spots.i, spots.size, win.item FROM spots JOIN win ON spots.size = win.size AND array_to_string(spots.ws[spots.i : spots.i + spots.size - 1], ' ') = win.x),
 covered AS (SELECT doc_id, count(*) AS n_hit FROM (SELECT DISTINCT doc_id, unnest(range(i, i + size)) AS p FROM (SELECT DISTINCT doc_id, i, size FROM hit) h) c GROUP BY doc_id),
 named AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT doc_id, item FROM hit) h GROUP BY doc_id)
 SELECT dw.doc_id, CAST(len(dw.ws) AS BIGINT) AS n_words, coalesce(c.n_hit, 0) AS n_hit, coalesce(m.n_items, 0) AS n_items,

@@ -48,7 +48,7 @@ def test_fit_and_predict_brute(spark):
             mean = own[nearest == j].sum(axis=0)
             assert centre[j] @ mean / np.linalg.norm(mean) > 0.99
         grams = counts[[r[2] == name for r in rows]].sum(axis=1)
-        assert model["least"][i] == pytest.approx(0.6 * np.quantile((own @ centre.T).max(axis=1) / np.sqrt(np.minimum(grams, 64) / 64), 0.01))
+        assert model["least"][i] == pytest.approx(0.5 * np.quantile((own @ centre.T).max(axis=1) / np.sqrt(np.minimum(grams, 64) / 64), 0.01))
     got = {r.doc_id: r for r in langid.predict(df, model).collect()}
     for (i, *_), x in zip(rows, v, strict=True):
         cos = model["centres"] @ x
