@@ -37,7 +37,7 @@ from .common import table
 
 MAIN, OPEN, AWAY = "main", "open", "away"
 #: Ranges at most: their first and last keys travel with the plan.  Beyond it, ranges hold more pages.
-MOST_RANGES = 16_384
+MOST_RANGES = 4_096
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<(?:[!?])[^>]*(?:>|\Z)|<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^'">]|"[^"]*"|'[^']*')*+)(?:>|\Z|["'][^>]*(?:>|\Z))""", re.DOTALL)
 # What the elements of HTML are for.
 _SKIPPED = frozenset("script style noscript template svg math iframe object canvas audio video select textarea button head title datalist".split())
@@ -205,7 +205,7 @@ def _dealt(pages: DataFrame, ranges: list[tuple]) -> DataFrame:
     return placed.withColumn("to", F.explode(places)).select("page_id", "url", "html", "host", "path", "to.p", "to.guest")
 
 
-def extract(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html", range_rows: int = 500) -> DataFrame:
+def extract(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html", range_rows: int = 1000) -> DataFrame:
     """(page_id, url, text, n_chars, n_blocks, n_shared, n_aligned_away, partner_id), one row per page row."""
     host = F.coalesce(F.regexp_extract("url", r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//([^/?#]*)", 1), F.lit(""))
     path = F.coalesce(F.regexp_extract("url", r"^(?:(?:[A-Za-z][A-Za-z0-9+.-]*:)?//[^/?#]*)?([^?#]*)", 1), F.lit(""))
@@ -242,7 +242,7 @@ def extract(pages: DataFrame, page_id: str = "page_id", url: str = "url", html:
     if not ranges:
         return pages.sparkSession.createDataFrame([], _COLUMNS)
     near = _dealt(named(F.col(html).alias("html")), ranges).withColumn("h", F.xxhash64("html"))
-    return near.repartition("p").sortWithinPartitions("p", "host", "path", "page_id", "h").drop("h").mapInArrow(run, _COLUMNS)
+    return near.repartition(len(ranges), "p").sortWithinPartitions("p", "host", "path", "page_id", "h").drop("h").mapInArrow(run, _COLUMNS)
 
 
 _COLUMNS = "page_id long, url string, text string, n_chars long, n_blocks long, n_shared long, n_aligned_away long, partner_id long"
