@@ -41,7 +41,7 @@ from .shingles import WORDS, mix, shingle_sets
 BANDS, ROWS, MANTISSA = 64, 5, 10
 REGISTERS = BANDS * ROWS
 MARGIN = 0.12
-SALT_ROWS = 512
+SALT_ROWS = 128
 SLICE = 1 << 18  # bytes of text hashed at a time
 SIEVE_BITS = 1 << 28  # 32 MB, for 8 million ids and more
 SIGNATURE = 1 << 12
