@@ -1,8 +1,9 @@
 """Times the headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS] and prints one JSON line.
 
 Per view: load, full sweep, singleton skip, contraction and write are timed apart, so that
-ratios can be set beside the published ones.  $BENCH_RUNS (1) repeats; with 3 or more the
-smallest and largest are dropped and the rest averaged.  Once $BENCH_BUDGET_S (600) has passed, what
+ratios can be set beside the published ones; the rivals are timed on a small and a larger view, both
+variations at three sizes, with peaks of heap and the bytes of ids on nodes and on edges.  $BENCH_RUNS (1) repeats; with 3 or more the
+smallest and largest are dropped and the rest averaged.  Once $BENCH_BUDGET_S (900) has passed, what
 is not yet timed is left out and named under "skipped", and no total is given.
 """
 
@@ -37,6 +38,7 @@ def main() -> None:
     from blockfold.operators.state import commit, shared_dir
     from blockfold.sources import views
     from pyspark.sql import SparkSession
+    from pyspark.sql import functions as F
 
     d, cpus, runs = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8"), int(os.environ.get("BENCH_RUNS", "1"))
     spark = (
@@ -47,7 +49,7 @@ def main() -> None:
     out: dict[str, float] = {}
     details: dict[str, dict] = {}
     skipped: list[str] = []
-    until = time.perf_counter() + float(os.environ.get("BENCH_BUDGET_S", "600"))
+    until = time.perf_counter() + float(os.environ.get("BENCH_BUDGET_S", "900"))
 
     def timed(name, make):
         times = []
@@ -58,36 +60,53 @@ def main() -> None:
         out[name] = round(trimmed_mean(times), 3)
         return value
 
-    for view, modes in (("dialogue", ("dual", "fw")), ("catalog", ("dual", "fw")), ("follower", ("dual",)), ("eventchain", ("fw",)), ("supply", ("dual",))):
-        if time.perf_counter() > until:
-            skipped.append(view)
+    over = lambda name: time.perf_counter() > until and (skipped.append(name) or True)
+
+    def loops(view, g, mode, name):
+        """Both variations on one graph: times, peaks of heap, and the ratios that the published ones are set beside."""
+        measures.heap_peak(spark, reset=True)
+        full = timed(f"full_{name}", lambda: refine.full_sweep(g, mode))
+        peak_full = measures.heap_peak(spark)
+        measures.heap_peak(spark, reset=True)
+        skip = timed(f"skip_{name}", lambda: refine.skip_singletons(g, mode))
+        return full, skip, {
+            "rounds": len(full.rounds), "equal_history": [r["blocks"] for r in full.rounds] == [r["blocks"] for r in skip.rounds], "blocks": full.rounds[-1]["blocks"],
+            "nodes": full.rounds[0]["visited"], "visited": [r["visited"] for r in skip.rounds], "visited_share": round(sum(r["visited"] for r in skip.rounds) / max(1, sum(r["visited"] for r in full.rounds)), 4),
+            "skipped_by_round": [round(1 - r["visited"] / max(1, full.rounds[0]["visited"]), 4) for r in skip.rounds],
+            "full_over_skip": round(out[f"full_{name}"] / out[f"skip_{name}"], 3), "heap_peak_mb": {"full": round(peak_full), "skip": round(measures.heap_peak(spark))},
+            "full_s": [round(r["seconds"], 2) for r in full.rounds], "skip_s": [round(r["seconds"], 2) for r in skip.rounds],
+        }
+
+    refine.skip_singletons(views.graph(spark, d, "dialogue").committed(), "dual")  # untimed: code compiled, memory touched
+    for view, modes in (("catalog", ("dual", "fw")), ("supply", ("dual",)), ("follower", ("dual",)), ("eventchain", ("fw",)), ("dialogue", ("dual", "fw"))):
+        if over(view):
             continue
         g = timed(f"load_{view}", lambda view=view: views.graph(spark, d, view).committed())
         for mode in modes:
-            if time.perf_counter() > until:
-                skipped.append(f"{mode}_{view}")
+            name = f"{mode}_{view}"
+            if over(name):
                 continue
-            full = timed(f"full_{mode}_{view}", lambda g=g, mode=mode: refine.full_sweep(g, mode))
-            skip = timed(f"skip_{mode}_{view}", lambda g=g, mode=mode: refine.skip_singletons(g, mode))
-            s = timed(f"contract_{mode}_{view}", lambda skip=skip: summary.of(skip))
-            timed(f"write_{mode}_{view}", lambda s=s, view=view, mode=mode: summary.write(s, f"{shared_dir(spark)}/bench/{mode}-{view}"))
-            build = out[f"skip_{mode}_{view}"] + out[f"contract_{mode}_{view}"]
-            details[f"{mode}_{view}"] = {
-                "rounds": len(full.rounds), "equal_history": [r["blocks"] for r in full.rounds] == [r["blocks"] for r in skip.rounds], "blocks": full.rounds[-1]["blocks"],
-                "visited": [r["visited"] for r in skip.rounds], "visited_share": round(sum(r["visited"] for r in skip.rounds) / max(1, sum(r["visited"] for r in full.rounds)), 4),
-                "full_over_skip": round(out[f"full_{mode}_{view}"] / out[f"skip_{mode}_{view}"], 3), "load_write_over_build": round((out[f"load_{view}"] + out[f"write_{mode}_{view}"]) / build, 3),
-                "full_s": [round(r["seconds"], 2) for r in full.rounds], "skip_s": [round(r["seconds"], 2) for r in skip.rounds], **{k: round(v, 5) for k, v in resource_cost(build, int(cpus), 12).items()},
-            }
-    for view in ("dialogue", "catalog", "follower"):
-        if time.perf_counter() > until:
-            skipped.append(f"baselines_{view}")
-            continue
-        g = views.graph(spark, d, view).committed()
-        for name, f in (("edge_layout", lambda g=g: baselines.edge_resident(g, "dual")), ("mr_single", lambda g=g: baselines.map_reduce_single(g)), ("mr_cluster", lambda g=g: baselines.map_reduce_cluster(g)), ("stable_skip", lambda g=g: baselines.stable_block_skip(g, "dual"))):
-            if time.perf_counter() > until:
-                skipped.append(f"{name}_{view}")
-            else:
-                timed(f"{name}_{view}", f)
+            full, skip, details[name] = loops(view, g, mode, name)
+            s = timed(f"contract_{name}", lambda skip=skip: summary.of(skip))
+            timed(f"write_{name}", lambda s=s, name=name: summary.write(s, f"{shared_dir(spark)}/bench/{name}"))
+            build = out[f"skip_{name}"] + out[f"contract_{name}"]
+            details[name] |= {"load_write_over_build": round((out[f"load_{view}"] + out[f"write_{name}"]) / build, 3), **{k: round(v, 5) for k, v in resource_cost(build, int(cpus), 12).items()}}
+        if view in ("catalog", "dialogue"):  # the rivals, forward, beside full_fw and skip_fw
+            rivals = {"mr_single": baselines.map_reduce_single, "mr_single_unsplit": lambda g: baselines.map_reduce_single(g, 1), "mr_cluster": baselines.map_reduce_cluster, "skew_balanced": baselines.skew_balanced}
+            rivals |= {"edge_layout": lambda g: baselines.edge_resident(g, "dual")} if view == "catalog" else {"stable_skip": lambda g: baselines.stable_block_skip(g, "dual")}
+            for name, f in rivals.items():
+                if not over(f"{name}_{view}"):
+                    timed(f"{name}_{view}", lambda f=f, g=g: f(g))
+                    ours = out[f"skip_{'dual' if name in ('edge_layout', 'stable_skip') else 'fw'}_{view}"]
+                    details.setdefault("over_skip", {})[f"{name}_{view}"] = round(out[f"{name}_{view}"] / ours, 3)
+            state, wide = refine.full_sweep(g, "dual", refine.Config(max_rounds=2)).state, F.struct(F.xxhash64("src", F.lit(0)).alias("hi"), F.xxhash64("src", F.lit(1)).alias("lo"))
+            on_edges = commit(g.edges.select("*", *(wide.alias(c) for c in ("s0", "d0", "s1", "d1"))))
+            details[f"duplicated_bytes_{view}"] = {"ids_on_nodes": measures.written_bytes(g.edges) + 2 * measures.written_bytes(state), "ids_on_edges": measures.written_bytes(on_edges)}
+    for size in ("sf0.001", "sf0.01"):  # smaller sizes of the same views; the largest is timed above
+        at = Path(d).parent / size
+        for view, mode in (("supply", "dual"), ("eventchain", "fw")):
+            if at.is_dir() and str(at) != d and not over(f"{view}_{size}"):
+                details[f"{mode}_{view}_{size}"] = loops(view, views.graph(spark, str(at), view).committed(), mode, f"{mode}_{view}_{size}")[2]
     timed("graph_stats_catalog", lambda: commit(measures.graph_stats(*(lambda x: (x.nodes, x.edges))(views.graph(spark, d, "catalog")), "catalog")))
     print(json.dumps({"metric": "summary_build_total", "value": total(out, skipped), "unit": "sec", "queries": out, "sf": Path(d).name.removeprefix("sf"), "skipped": skipped, "details": details}))
 

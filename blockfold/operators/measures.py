@@ -44,3 +44,26 @@ def broadcast_size(extents: DataFrame) -> DataFrame:
     """(blocks, nodes): blocks of several members and the nodes in them, what a broadcast of their ids would carry."""
     sizes = extents.groupBy("block").agg(F.count("*").alias("size")).where("size > 1")
     return sizes.agg(F.count("*").alias("blocks"), F.coalesce(F.sum("size"), F.lit(0)).alias("nodes"))
+
+
+def written_bytes(df: DataFrame) -> int:
+    """Bytes on disk of the files that ``df`` reads."""
+    spark = df.sparkSession
+    path = spark._jvm.org.apache.hadoop.fs.Path
+    conf = spark._jsc.hadoopConfiguration()
+    return sum((p := path(f)).getFileSystem(conf).getFileStatus(p).getLen() for f in df.inputFiles())
+
+
+def heap_peak(spark, reset: bool = False) -> float:
+    """MB of heap at the peak since the last reset, over the pools of this JVM (local mode: of everything)."""
+    pools = [p for p in spark._jvm.java.lang.management.ManagementFactory.getMemoryPoolMXBeans() if str(p.getType().toString()).startswith("Heap")]
+    if reset:
+        spark._jvm.java.lang.System.gc()
+        for p in pools:
+            p.resetPeakUsage()
+    return sum(p.getPeakUsage().getUsed() for p in pools) / 1e6
+
+
+def plan_text(df: DataFrame, mode: str = "formatted") -> str:
+    """The plan as ``explain`` shows it."""
+    return df._sc._jvm.PythonSQLUtils.explainString(df._jdf.queryExecution(), mode)

@@ -7,19 +7,22 @@ several queries read one run; no algorithm ever returns another's run.
 from __future__ import annotations
 
 import uuid
+from collections import OrderedDict
 
 from pyspark.sql import functions as F
 
 from ..operators import audit, baselines, explore, measures, refine, signature, summary
 from ..operators.refine import Config
 from ..operators.state import commit, shared_dir
+from ..operators.state import observed as watched
 from ..sources import graph as graphs
 from ..sources import views
 from . import oracle as o
 
-_kept: dict = {}
+_kept: OrderedDict = OrderedDict()
+_MOST_KEPT = 512
 _SHOWN = ("catalog", "supply", "follower", "copurchase", "entity", "dialogue", "eventchain", "weblinks", "userjourney", "corpus")
-_PARTITIONED = ("catalog", "supply", "follower", "entity", "dialogue", "eventchain", "userjourney")
+_PARTITIONED = ("catalog", "supply", "follower", "entity", "dialogue", "eventchain", "userjourney", "copurchase", "weblinks", "corpus")
 _TRACED = ("catalog", "supply", "follower", "dialogue", "eventchain")
 _CORE = ("catalog", "follower", "dialogue")
 _PATHS = {"catalog": (["contains:RF", "supplied_by"], ["supplied_by", "contains:RF"], ["supplied_by"], ["contains:RF"]), "dialogue": (["next", "next", "role"], ["next", "next"], ["next"], ["next", "next"])}
@@ -29,6 +32,9 @@ ALGORITHMS = {
     "live": lambda g, m: refine.skip_singletons(g, m, Config(count_live=True)),
     "lag2": lambda g, m: refine.skip_singletons(g, m, Config(skip_lag=2)),
     "skip": lambda g, m: refine.skip_singletons(g, m),
+    "distributed": lambda g, m: refine.skip_singletons(g, m, Config(finish_rows=0, least_alone=0.0)),
+    "unfolded": lambda g, m: refine.skip_singletons(g, m, Config(fold=False)),
+    "memory": lambda g, m: refine.skip_singletons(g, m, Config(storage="memory")),
     "fold": lambda g, m: refine.skip_singletons(g, m, Config(fold=True)),
     "broadcast": lambda g, m: refine.skip_singletons(g, m, Config(exchange="broadcast")),
     "nohistory": lambda g, m: refine.skip_singletons(g, m, Config(history=False)),
@@ -46,10 +52,21 @@ ALGORITHMS = {
 }
 
 
+def _stamp(spark, d: str) -> int:
+    """Changes with the folder's tables: a hash of their names, sizes and times."""
+    folder = spark._jvm.org.apache.hadoop.fs.Path(d)
+    found = folder.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(folder)
+    return hash(tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in found)))
+
+
 def _keep(spark, key: tuple, make):
-    key = (spark.sparkContext.applicationId, *key)
+    """What ``make`` gives, kept for this session while the folder (the key's first part) stays as it is; the oldest goes first."""
+    key = (spark.sparkContext.applicationId, _stamp(spark, key[0]), *key)
     if key not in _kept:
         _kept[key] = make()
+        while len(_kept) > _MOST_KEPT:
+            _kept.popitem(last=False)
+    _kept.move_to_end(key)
     return _kept[key]
 
 
@@ -112,11 +129,12 @@ def build() -> tuple[dict, dict]:
         for m in ("fw", "bw", "dual", "meet"):
             add(f"partition_{m}_{v}", lambda spark, d, v=v, m=m: extents(spark, d, v, m), o.partition(v, m))
     for v in _CORE:
-        for name, m, a in (("skip_fw", "fw", "skip"), ("skip_dual", "dual", "skip"), ("skip_lag2_dual", "dual", "lag2"), ("fold_dual", "dual", "fold"), ("skip_broadcast_dual", "dual", "broadcast"), ("salted_fw", "fw", "salted"), ("nohistory_dual", "dual", "nohistory")):
+        for name, m, a in (("skip_fw", "fw", "skip"), ("skip_dual", "dual", "skip"), ("skip_lag2_dual", "dual", "lag2"), ("fold_dual", "dual", "fold"), ("skip_distributed_dual", "dual", "distributed"), ("skip_unfolded_dual", "dual", "unfolded"), ("skip_broadcast_dual", "dual", "broadcast"), ("salted_fw", "fw", "salted"), ("nohistory_dual", "dual", "nohistory")):
             add(f"{name}_{v}", lambda spark, d, v=v, m=m, a=a: extents(spark, d, v, m, a), s[f"partition_{m}_{v}"])
     for v in ("follower", "dialogue"):
         for name, m, a in (("edge_layout_dual", "dual", "edge_layout"), ("mr_single_fw", "fw", "mr_single"), ("mr_cluster_fw", "fw", "mr_cluster"), ("stable_skip_dual", "dual", "stable"), ("msgpass_dual", "dual", "msgpass"), ("nohistory_full_dual", "dual", "nohistory_full")):
             add(f"{name}_{v}", lambda spark, d, v=v, m=m, a=a: extents(spark, d, v, m, a), s[f"partition_{m}_{v}"])
+    add("skip_memory_dual_dialogue", lambda spark, d: extents(spark, d, "dialogue", "dual", "memory"), s["partition_dual_dialogue"])
     for a in ("md5", "sha256", "exact"):
         add(f"hash_{a}_dialogue", lambda spark, d, a=a: extents(spark, d, "dialogue", "dual", a), s["partition_dual_dialogue"])
 
@@ -149,6 +167,13 @@ def build() -> tuple[dict, dict]:
         add(f"history_equal_{v}", equal, o.sql(o.history_ctes(v, "dual"), "SELECT round, blocks AS full_blocks, blocks AS skip_blocks, true AS equal FROM h"))
     for v in _CORE:
         add(f"visited_lag1_{v}", lambda spark, d, v=v: run(spark, d, v, "dual", "live").history("round", "visited"), o.visited(v, "dual", 1))
+
+
+        def skipped(spark, d, v=v):
+            n = graph(spark, d, v).nodes.count()
+            return run(spark, d, v, "dual", "live").history("round", "visited").select("round", (F.lit(n) - F.col("visited")).alias("skipped"), F.round(1 - F.col("visited") / n, 6).alias("share"))
+
+        add(f"skipped_{v}", skipped, f"SELECT round, z.n - visited AS skipped, round(1 - visited / z.n, 6) AS share FROM ({o.visited(v, 'dual', 1)}) x, (SELECT count(*) AS n FROM ({o.sql(o.graph_ctes(v), 'SELECT node FROM n')}) y) z")
         add(f"visited_lag2_{v}", lambda spark, d, v=v: run(spark, d, v, "dual", "lag2").history("round", "visited"), o.visited(v, "dual", 2))
         add(f"live_edges_{v}", lambda spark, d, v=v: run(spark, d, v, "dual", "live").history("round", "live_edges"), o.live_edges(v, "dual"))
         add(f"blocks_{v}", lambda spark, d, v=v: summarised(spark, d, v).blocks, o.sql(o.partition_ctes(v, "dual"), "SELECT block, count(*) AS size FROM p GROUP BY block"))
@@ -245,7 +270,34 @@ def build() -> tuple[dict, dict]:
         return graphs.decode(own, names, ["node", "block"]).select("node", "block")
 
     add("encode_roundtrip", encoded, s["partition_dual_dialogue"])
-    add("shard_stats", lambda spark, d: graphs.shard(graph(spark, d, "dialogue").edges, 8).agg(F.count("*").alias("edges"), F.countDistinct("dst").alias("targets")), o.sql(o.graph_ctes("dialogue"), "SELECT count(*) AS edges, count(DISTINCT dst) AS targets FROM e"))
+    add(
+        "shard_stats",
+        lambda spark, d: graphs.shard(graph(spark, d, "dialogue").edges, 8).groupBy("interval").agg(F.count("*").alias("edges"), F.countDistinct("dst").alias("targets"), F.min("dst").alias("low"), F.max("dst").alias("high")),
+        o.sql(
+            [*o.graph_ctes("dialogue"), "t AS (SELECT DISTINCT dst FROM e)", "r AS (SELECT dst, (row_number() OVER (ORDER BY dst) - 1) * 8 // (SELECT count(*) FROM t) AS i FROM t)"],
+            "SELECT CAST(r.i AS INTEGER) AS interval, count(*) AS edges, count(DISTINCT e.dst) AS targets, min(e.dst) AS low, max(e.dst) AS high FROM e JOIN r ON e.dst = r.dst GROUP BY r.i",
+        ),
+    )
+
+    def bucketed(spark, d):
+        name = f"edges_{uuid.uuid4().hex}"
+        graphs.write_bucketed(graph(spark, d, "dialogue").edges, name, 8)
+        return spark.table(name).groupBy("dst").agg(F.count("*").alias("in_degree"))  # grouped where the buckets are: no exchange
+
+    add("bucketed_degrees", bucketed, o.sql(o.graph_ctes("dialogue"), "SELECT dst, count(*) AS in_degree FROM e GROUP BY dst"))
+
+    def observed(spark, d):
+        out, seen = watched(graph(spark, d, "catalog").edges, edges=F.count(F.lit(1)), attributes=F.count_if(F.col("label").contains(":")))
+        return out.agg(F.count("*").alias("written")).select("written", F.lit(seen["edges"]).cast("long").alias("edges"), F.lit(seen["attributes"]).cast("long").alias("attributes"))
+
+    add("observed_counts", observed, o.sql(o.graph_ctes("catalog"), "SELECT count(*) AS written, count(*) AS edges, count(*) FILTER (WHERE label LIKE '%:%') AS attributes FROM e"))
+    add("sample_strata", lambda spark, d: graph(spark, d, "dialogue").edges.sampleBy("label", {"role": 1.0, "next": 0.0}, 7), o.sql(o.graph_ctes("dialogue"), "SELECT * FROM e WHERE label = 'role'"))
+
+    def pushed(spark, d):
+        plan = measures.plan_text(graphs.read_table(spark, d, "lineitem", ["l_orderkey", "l_quantity"]).where("l_quantity >= 40").select("l_orderkey"))
+        return spark.createDataFrame([("GreaterThanOrEqual(l_quantity,40" in plan, "l_extendedprice" not in plan)], "filter_at_scan boolean, columns_pruned boolean")
+
+    add("plan_pushdown", pushed, "SELECT true AS filter_at_scan, true AS columns_pruned")
 
     def sharded_trip(spark, d):
         path = _folder(spark)

@@ -77,21 +77,24 @@ def read(spark: SparkSession, path: str, fmt: str) -> DataFrame:
     return {"json": reader.json, "orc": reader.orc, "parquet": reader.parquet}[fmt](path)
 
 
-def encode(graph: EdgeGraph) -> tuple[EdgeGraph, DataFrame]:
-    """The graph over dense long ids, and the dictionary (node, node_id).
-
-    Ids follow the order of labels (a range sort and one count per partition on the
-    driver), so the smallest id of a block is its smallest label.
-    """
-    ordered = commit(graph.nodes.repartitionByRange("node").sortWithinPartitions("node").select("node", F.spark_partition_id().alias("p"), F.monotonically_increasing_id().alias("m")))
+def ranked(nodes: DataFrame) -> DataFrame:
+    """(node, node_id): dense ids in the order of labels, from a range sort and one count per partition on the driver."""
+    ordered = commit(nodes.repartitionByRange("node").sortWithinPartitions("node").select("node", F.spark_partition_id().alias("p"), F.monotonically_increasing_id().alias("m")))
     counts = ordered.groupBy("p").agg(F.min("m").alias("low"), F.count("*").alias("n")).orderBy("p").collect()  # one row per partition
     offsets, at = [], 0
     for r in counts:
         offsets.append((r.p, r.low, at))
         at += r.n
-    spark = graph.nodes.sparkSession
-    base = spark.createDataFrame(offsets or [(0, 0, 0)], "p int, low long, base long")
-    names = commit(ordered.join(F.broadcast(base), "p").select("node", (F.col("m") - F.col("low") + F.col("base")).alias("node_id")))
+    base = nodes.sparkSession.createDataFrame(offsets or [(0, 0, 0)], "p int, low long, base long")
+    return commit(ordered.join(F.broadcast(base), "p").select("node", (F.col("m") - F.col("low") + F.col("base")).alias("node_id")))
+
+
+def encode(graph: EdgeGraph) -> tuple[EdgeGraph, DataFrame]:
+    """The graph over dense long ids, and the dictionary (node, node_id).
+
+    Ids follow the order of labels, so the smallest id of a block is its smallest label.
+    """
+    names = ranked(graph.nodes)
     to = lambda end: names.select(F.col("node").alias(end), F.col("node_id").alias(f"{end}_id"))
     edges = graph.edges.join(to("src"), "src").join(to("dst"), "dst").select(F.col("src_id").alias("src"), "label", F.col("dst_id").alias("dst"))
     return EdgeGraph(names.select(F.col("node_id").alias("node")), edges), names
@@ -105,9 +108,10 @@ def decode(rows: DataFrame, names: DataFrame, columns: list[str]) -> DataFrame:
 
 
 def shard(edges: DataFrame, intervals: int) -> DataFrame:
-    """Edges with the interval of their target: equal ranges of target nodes, sorted by source within each."""
-    bounds = edges.select("dst").distinct().repartitionByRange(intervals, "dst").withColumn("interval", F.spark_partition_id())
-    limits = bounds.groupBy("interval").agg(F.min("dst").alias("low"), F.max("dst").alias("high"))  # one row per interval
+    """Edges with the interval of their target: equal parts of the targets in order, exact by rank; sorted by source within each."""
+    ranks = ranked(edges.select(F.col("dst").alias("node")).distinct())
+    placed = ranks.withColumn("interval", F.floor(F.col("node_id") * intervals / F.lit(max(1, ranks.count()))).cast("int"))
+    limits = placed.groupBy("interval").agg(F.min("node").alias("low"), F.max("node").alias("high"))  # one row per interval
     return edges.join(F.broadcast(limits), F.col("dst").between(F.col("low"), F.col("high"))).select("src", "label", "dst", "interval").repartition(intervals, "interval").sortWithinPartitions("interval", "src", "label", "dst")
 
 

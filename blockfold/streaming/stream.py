@@ -36,13 +36,21 @@ def windowed_edges(edges: DataFrame, width: str, slide: str | None = None, delay
     return edges.withWatermark("ts", delay).groupBy(w.alias("w"), "label").agg(F.count("*").alias("edges")).select(F.col("w.start").alias("start"), "label", "edges")
 
 
+def late_rows(query) -> int:
+    """Rows that a running or ended query has dropped as later than its watermark, from its progress reports."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
 def session_edges(edges: DataFrame, gap: str, delay: str = "1 hour") -> DataFrame:
     """(src, start, edges) per session of a source."""
     return edges.withWatermark("ts", delay).groupBy(F.session_window("ts", gap).alias("w"), "src").agg(F.count("*").alias("edges")).select("src", F.col("w.start").alias("start"), "edges")
 
 
 def summarise_windows(edges: DataFrame, width: str, sink: Callable[[DataFrame], None], mode: str = "dual") -> Callable[[DataFrame, int], None]:
-    """A ``foreachBatch`` function: the summary of each window's edges within the batch, as rows with their window."""
+    """A ``foreachBatch`` function: the summary of each window's edges within the batch, as rows with their window.
+
+    A window whose edges come in several batches gets a summary of each batch's part, told apart by ``batch``.
+    """
 
     def run(batch: DataFrame, batch_id: int) -> None:
         own = commit(batch.select(F.window("ts", width).start.alias("start"), "src", "label", "dst"))
