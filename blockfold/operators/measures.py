@@ -19,6 +19,12 @@ def counts(state: DataFrame, count: str = "sizes") -> tuple[int, int | None]:
     return r.b, r.s
 
 
+def counts_of(sizes: DataFrame) -> tuple[int, int]:
+    """(blocks, singletons) of a table of sizes."""
+    r = sizes.agg(F.count("*").alias("b"), F.count_if(F.col("size") == 1).alias("s")).first()
+    return r.b, r.s
+
+
 def degrees(edges: DataFrame) -> DataFrame:
     """(node, out_degree, in_degree)."""
     both = edges.select(F.col("src").alias("node"), F.lit(1).alias("o"), F.lit(0).alias("i")).unionByName(edges.select(F.col("dst").alias("node"), F.lit(0).alias("o"), F.lit(1).alias("i")))

@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from ..functions import digests
 from ..sources.graph import EdgeGraph
 from . import finish, measures, signature
-from .state import commit, initial, keep, observed, prune_edges, split_singletons
+from .state import commit, initial, keep, lone, observed, prune_edges, split_singletons
 
 
 @dataclass
@@ -131,9 +131,9 @@ def skip_singletons(graph: EdgeGraph, mode: str = "dual", cfg: Config | None = N
     ends_in_task = fold == "seen" and cfg.finish_rows and cfg.family == "xx128" and cfg.skip_lag == 1 and not cfg.count_live
     n, rounds = graph.nodes.count(), []
     after = active = initial(graph.nodes, digests.start(cfg.family))
-    active_n, frozen, frozen_n, waiting = n, [], 0, 0
+    active_n, after_n, frozen, frozen_n, waiting = n, n, [], 0, 0
     live, live_n, kept_at = None, None, n  # (node, dir, label, nbr): entries that can still change
-    acc = None
+    acc, expected = None, False
     while _goes_on(rounds, n, cfg):
         began = perf_counter()
         m = _live_count(graph.edges, active, mode) if cfg.count_live else None
@@ -142,7 +142,9 @@ def skip_singletons(graph: EdgeGraph, mode: str = "dual", cfg: Config | None = N
             waiting = 0
             continue
         if active_n <= (1 - cfg.compact) * kept_at:
-            heard = after if fold == "seen" else active if fold else None
+            active = keep(active, cfg.storage)  # read three times from here on
+            # Nodes frozen before the last round say nothing new; while they are few, the rounds' own joins drop them.
+            heard = (after if after_n <= 0.8 * kept_at else None) if fold == "seen" else active if fold else None
             live, seen = observed(_live_entries(graph, live, active, heard, mode), rows=F.count(F.lit(1)))
             live_n, kept_at = seen["rows"], active_n
         if ends_in_task and live is not None and live_n + active_n <= cfg.finish_rows:
@@ -152,11 +154,18 @@ def skip_singletons(graph: EdgeGraph, mode: str = "dual", cfg: Config | None = N
         states = after if fold == "seen" else active if fold else _union([active, *frozen])
         found = signature.first_entries(graph.edges, digests.start(cfg.family), mode) if not rounds else _skip_entries(graph, live, active, states, mode, cfg, active_n)
         after = keep(signature.digest(found, active, cfg.family, cfg.history, cfg.salt, acc), cfg.storage)
-        blocks, alone = measures.counts(after)
+        # Once many nodes were alone, more will be: their sizes are written at once, and counted from there.
+        sizes = keep(measures.block_sizes(after), cfg.storage) if expected else None
+        blocks, alone = measures.counts_of(sizes) if expected else measures.counts(after)
+        after_n, expected = active_n, alone > 0.01 * active_n
         active, all_n, all_alone = after, blocks + frozen_n, alone + frozen_n
         visited, waiting = active_n + (waiting if cfg.skip_lag == 2 else 0), alone
         if alone > (0 if cfg.count_live or cfg.skip_lag == 2 else cfg.least_alone) * active_n:
-            active, fresh = split_singletons(after, measures.block_sizes(after), cfg.storage)
+            if sizes is None:
+                active, fresh = split_singletons(after, measures.block_sizes(after), cfg.storage)
+            else:
+                fresh = lone(sizes)
+                active = after.join(fresh.select("node"), "node", "left_anti")
             if named:
                 fresh = fresh.select("node", digests.own_name("node", cfg.family).alias("block"))
             frozen.append(fresh)

@@ -73,10 +73,15 @@ def split_singletons(state: DataFrame, sizes: DataFrame, storage: str = "written
     sizes: (block, size, first): a lone block's first is its member, so the lone nodes come
     from the sizes without a join.
     """
-    fresh = keep(sizes.where("size = 1").select(F.col("first").alias("node"), "block"), storage)
+    fresh = keep(lone(sizes), storage)
     return state.join(fresh.select("node"), "node", "left_anti"), fresh
 
 
+def lone(sizes: DataFrame) -> DataFrame:
+    """(node, block) of the nodes alone in their block."""
+    return sizes.where("size = 1").select(F.col("first").alias("node"), "block")
+
+
 def prune_edges(edges: DataFrame, receivers: DataFrame, end: str) -> DataFrame:
     """Edges whose receiving ``end`` (src or dst) is still to be hashed."""
     return edges.join(receivers.select(F.col("node").alias(end)), end, "left_semi").select("src", "label", "dst")
