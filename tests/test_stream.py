@@ -71,3 +71,16 @@ def test_refresh_of_first_rounds(spark):
     for mine, want in zip(now, stream.states(whole, 3), strict=True):
         assert mine.exceptAll(want).count() == 0 and mine.count() == want.count()
     assert refine.full_sweep(whole, "dual", refine.Config(max_rounds=3)).rounds[-1]["round"] == 3
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    import datetime as dt
+
+    path, schema = f"{tmp_path}/late", "src string, label string, dst string, ts timestamp"
+    for i, days in enumerate(([10], [20, 21], [1, 2, 22])):  # two rows of the last batch lie behind the watermark
+        spark.createDataFrame([("a", "p", f"b{d}", dt.datetime(2024, 1, d)) for d in days], schema).coalesce(1).write.mode("append").parquet(f"{path}")
+        if i == 0:
+            q = stream.windowed_edges(stream.edge_stream(spark, path), "1 day", delay="1 day").writeStream.format("memory").queryName(f"late{uuid.uuid4().hex}").outputMode("update").start()
+        q.processAllAvailable()
+    assert stream.late_rows(q) == 2
+    q.stop()
