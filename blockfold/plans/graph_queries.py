@@ -103,7 +103,7 @@ def build() -> tuple[dict, dict]:
         add(f"edges_{v}", lambda spark, d, v=v: graph(spark, d, v).edges, o.view_sql(v))
         stats = f"(SELECT count(*) FROM n) AS nodes, (SELECT count(*) FROM e) AS edges, (SELECT count(DISTINCT label) FROM e) AS labels, (SELECT max(c) FROM (SELECT count(*) c FROM e GROUP BY src) x) AS max_out, (SELECT max(c) FROM (SELECT count(*) c FROM e GROUP BY dst) x) AS max_in"
         add(f"graph_stats_{v}", lambda spark, d, v=v: measures.graph_stats(graph(spark, d, v).nodes, graph(spark, d, v).edges, v), o.sql(o.graph_ctes(v), f"SELECT '{v}' AS view, {stats}"))
-    add("edges_embedneighbours", lambda spark, d: views.embedneighbours(spark, d))
+    add("edges_embedneighbours", lambda spark, d: views.embedneighbours(spark, d), o.NEAREST)
 
     def stats_all(spark, d):
         out = None

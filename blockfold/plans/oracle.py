@@ -75,6 +75,14 @@ _RULES = {
     ],
 }
 
+#: The five nearest vectors of each by cosine, ties to the smaller id.
+NEAREST = """WITH v AS MATERIALIZED (
+  SELECT vec_id, [CAST(x AS DOUBLE) for x in embedding] AS q FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+), u AS MATERIALIZED (SELECT * FROM v WHERE len(q) > 0 AND list_inner_product(q, q) > 0),
+s AS (SELECT a.vec_id AS a, b.vec_id AS b, list_cosine_similarity(a.q, b.q) AS c FROM u a JOIN u b ON a.vec_id <> b.vec_id AND len(a.q) = len(b.q))
+SELECT 'vec/' || a AS src, '' AS label, 'vec/' || b AS dst FROM (SELECT *, row_number() OVER (PARTITION BY a ORDER BY c DESC, b) AS r FROM s) x WHERE r <= 5"""
+
 
 def view_sql(view: str) -> str:
     """The view's edges as a set of (src, label, dst)."""
