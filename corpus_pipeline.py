@@ -43,7 +43,7 @@ STAGES = [
     ("packing", packed),
 ]
 
-#: SQL expresses neither the models nor the encoding; tests compare run() with a plain version of each stage.
+#: SQL expresses neither the models nor the encoding; tests hold each stage's decisions on planted rows and run()'s pieces against them.
 ORACLE_SQL = None
 
 
