@@ -11,8 +11,8 @@ into blocks of at most ``block_words`` words, each with an automaton of its own,
 table is read once per block; hits of all blocks are added up per document.
 
 Words: A-Z lower-cased, then runs of ``[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]``.  Null and empty
-texts have no words and no hits; null or empty items are never found; repeated items count
-each by its own id.  Empty tables give no rows (documents) or no hits (items).
+texts have no words and no hits; items of null or empty text are never found; repeated items
+count each by its own id, and windows of an item without id are hit but name no item.  Empty tables give no rows (documents) or no hits (items).
 ``decontaminate`` keeps all columns of its input, whatever they are called.
 """
 
@@ -153,6 +153,7 @@ class ItemAutomaton:
                         spans.append([i - size, i])
         for s in found:
             items |= self.items[s]
+        items.discard(None)
         return [(a, b) for a, b in spans], items
 
 

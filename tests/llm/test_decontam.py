@@ -59,6 +59,9 @@ def test_operator_blocks_and_cases(spark):
     assert clean.columns == d.columns and {(r.n_words, r.spans) for r in kept} == {("n", 7)}
     assert sorted(str(r.doc_id) for r in kept) == ["2", "3", "4", "5", "5"]
     assert next(r.text for r in kept if r.doc_id == 4).strip() == ("q " * 50000).strip()
+    unnamed = spark.createDataFrame([(None, item), ("9", other)], "item_id string, text string")
+    both = decontam.find(spark.createDataFrame([(1, f"{item} x {other}")], "doc_id long, text string"), unnamed).first()
+    assert sum(s.b - s.a for s in both.spans) == 35 and both.item_ids == ["9"]
     assert decontam.find(d.limit(0), b).count() == 0 and {len(r.spans) for r in decontam.find(d, b.limit(0)).collect()} == {0}
 
 
