@@ -43,7 +43,7 @@ STAGES = [
     ("packing", packed),
 ]
 
-#: SQL expresses neither the models nor the encoding; tests hold each stage's decisions on planted rows and run()'s pieces against them.
+#: SQL expresses neither the models nor the encoding; tests plant rows for stages 1, 3 and 4 and check that run()'s pieces are those of what stays.
 ORACLE_SQL = None
 
 
