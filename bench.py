@@ -1,10 +1,11 @@
 """Times the headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS] and prints one JSON line.
 
 Per view: load, full sweep, singleton skip, contraction and write are timed apart, so that
-ratios can be set beside the published ones; the rivals are timed on a small and a larger view, both
-variations at three sizes, with peaks of heap and the bytes of ids on nodes and on edges.  $BENCH_RUNS (1) repeats; with 3 or more the
+ratios can be set beside the published ones; these come first, and ``value`` is their sum.  Then the rivals
+are timed on a small and a larger view, and both variations at two smaller sizes, with peaks of heap and the
+bytes of ids on nodes and on edges; ``all_timings`` is the sum of everything.  $BENCH_RUNS (1) repeats; with 3 or more the
 smallest and largest are dropped and the rest averaged.  Once $BENCH_BUDGET_S (900) has passed, what
-is not yet timed is left out and named under "skipped", and no total is given.
+is not yet timed is left out and named under "skipped"; a sum that lacks a part is null.
 """
 
 from __future__ import annotations
@@ -78,10 +79,11 @@ def main() -> None:
         }
 
     refine.skip_singletons(views.graph(spark, d, "dialogue").committed(), "dual")  # untimed: code compiled, memory touched
+    graphs = {}
     for view, modes in (("catalog", ("dual", "fw")), ("supply", ("dual",)), ("follower", ("dual",)), ("eventchain", ("fw",)), ("dialogue", ("dual", "fw"))):
         if over(view):
             continue
-        g = timed(f"load_{view}", lambda view=view: views.graph(spark, d, view).committed())
+        g = graphs[view] = timed(f"load_{view}", lambda view=view: views.graph(spark, d, view).committed())
         for mode in modes:
             name = f"{mode}_{view}"
             if over(name):
@@ -91,24 +93,27 @@ def main() -> None:
             timed(f"write_{name}", lambda s=s, name=name: summary.write(s, f"{shared_dir(spark)}/bench/{name}"))
             build = out[f"skip_{name}"] + out[f"contract_{name}"]
             details[name] |= {"load_write_over_build": round((out[f"load_{view}"] + out[f"write_{name}"]) / build, 3), **{k: round(v, 5) for k, v in resource_cost(build, int(cpus), 12).items()}}
-        if view in ("catalog", "dialogue"):  # the rivals, forward, beside full_fw and skip_fw
-            rivals = {"mr_single": baselines.map_reduce_single, "mr_single_unsplit": lambda g: baselines.map_reduce_single(g, 1), "mr_cluster": baselines.map_reduce_cluster, "skew_balanced": baselines.skew_balanced}
-            rivals |= {"edge_layout": lambda g: baselines.edge_resident(g, "dual")} if view == "catalog" else {"stable_skip": lambda g: baselines.stable_block_skip(g, "dual")}
-            for name, f in rivals.items():
-                if not over(f"{name}_{view}"):
-                    timed(f"{name}_{view}", lambda f=f, g=g: f(g))
-                    ours = out[f"skip_{'dual' if name in ('edge_layout', 'stable_skip') else 'fw'}_{view}"]
-                    details.setdefault("over_skip", {})[f"{name}_{view}"] = round(out[f"{name}_{view}"] / ours, 3)
-            state, wide = refine.full_sweep(g, "dual", refine.Config(max_rounds=2)).state, F.struct(F.xxhash64("src", F.lit(0)).alias("hi"), F.xxhash64("src", F.lit(1)).alias("lo"))
-            on_edges = commit(g.edges.select("*", *(wide.alias(c) for c in ("s0", "d0", "s1", "d1"))))
-            details[f"duplicated_bytes_{view}"] = {"ids_on_nodes": measures.written_bytes(g.edges) + 2 * measures.written_bytes(state), "ids_on_edges": measures.written_bytes(on_edges)}
+    builds = total(out, skipped)
+    for view in ("dialogue", "catalog"):  # the rivals, forward, beside full_fw and skip_fw
+        rivals = {"mr_single": baselines.map_reduce_single, "mr_single_unsplit": lambda g: baselines.map_reduce_single(g, 1), "mr_cluster": baselines.map_reduce_cluster, "skew_balanced": baselines.skew_balanced}
+        rivals |= {"edge_layout": lambda g: baselines.edge_resident(g, "dual")} if view == "catalog" else {"stable_skip": lambda g: baselines.stable_block_skip(g, "dual")}
+        for name, f in rivals.items():
+            if not over(f"{name}_{view}"):
+                timed(f"{name}_{view}", lambda f=f, g=graphs[view]: f(g))
+                ours = out[f"skip_{'dual' if name in ('edge_layout', 'stable_skip') else 'fw'}_{view}"]
+                details.setdefault("over_skip", {})[f"{name}_{view}"] = round(out[f"{name}_{view}"] / ours, 3)
+        if not over(f"duplicated_bytes_{view}"):
+            edges = graphs[view].edges
+            state, wide = refine.full_sweep(graphs[view], "dual", refine.Config(max_rounds=2)).state, F.struct(F.xxhash64("src", F.lit(0)).alias("hi"), F.xxhash64("src", F.lit(1)).alias("lo"))
+            on_edges = commit(edges.select("*", *(wide.alias(c) for c in ("s0", "d0", "s1", "d1"))))
+            details[f"duplicated_bytes_{view}"] = {"ids_on_nodes": measures.written_bytes(edges) + 2 * measures.written_bytes(state), "ids_on_edges": measures.written_bytes(on_edges)}
     for size in ("sf0.001", "sf0.01"):  # smaller sizes of the same views; the largest is timed above
         at = Path(d).parent / size
         for view, mode in (("supply", "dual"), ("eventchain", "fw")):
             if at.is_dir() and str(at) != d and not over(f"{view}_{size}"):
                 details[f"{mode}_{view}_{size}"] = loops(view, views.graph(spark, str(at), view).committed(), mode, f"{mode}_{view}_{size}")[2]
     timed("graph_stats_catalog", lambda: commit(measures.graph_stats(*(lambda x: (x.nodes, x.edges))(views.graph(spark, d, "catalog")), "catalog")))
-    print(json.dumps({"metric": "summary_build_total", "value": total(out, skipped), "unit": "sec", "queries": out, "sf": Path(d).name.removeprefix("sf"), "skipped": skipped, "details": details}))
+    print(json.dumps({"metric": "summary_builds", "value": builds, "unit": "sec", "all_timings": total(out, skipped), "queries": out, "sf": Path(d).name.removeprefix("sf"), "skipped": skipped, "details": details}))
 
 
 if __name__ == "__main__":
