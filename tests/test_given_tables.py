@@ -7,7 +7,7 @@ from blockfold.plans import registry
 SF = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("name, table", [("null_policy", "events")])
+@pytest.mark.parametrize("name, table", [("null_policy", "events"), ("plan_pushdown", "lineitem")])
 def test_reads_its_table(spark, name, table):
     got = registry.queries()[name](spark, SF)
     con = duckdb.connect()
