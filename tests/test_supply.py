@@ -7,6 +7,7 @@ from blockfold.sources import graph as graphs
 from blockfold.sources import views
 from test_graphs import SF, partition
 
+
 @pytest.fixture(scope="module")
 def text(spark):
     return views.graph(spark, SF, "supply").committed()
